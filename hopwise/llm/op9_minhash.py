@@ -8,8 +8,9 @@ same set are one class, represented by its smallest doc_id; only classes go on.
    is compared with one pivot; the packed signatures' bit count, corrected for chance
    agreement of four-bit values, leaves pairs near the threshold or above.
 2. The pairs are confirmed on their full sets; links are joined to components.
-3. Buckets that still hold several components are compared in full across components,
-   in blocks of bounded size, and what the estimate leaves is confirmed likewise.
+3. In buckets that still hold several components, classes that may be linked across
+   components by the estimate are compared in full on their sets, in blocks of bounded
+   size, of which only links that join something leave.
 
 A pair of Jaccard similarity 0.8 misses all bands with probability 5e-8, and the
 estimate's margin is above five standard deviations. Pairs within a component that is
@@ -39,7 +40,7 @@ PACKED_WORDS = N_MINIMA * BITS // 64
 #: Below the threshold by this much the estimate still goes to the full sets.
 MARGIN = 0.2
 #: Classes in a block of a bucket that is compared in full.
-BLOCK = 4096
+BLOCK = 2048
 _draw = np.random.default_rng(4242)
 FACTORS = _draw.integers(1, 1 << 63, N_MINIMA, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 OFFSETS = _draw.integers(0, 1 << 63, N_MINIMA, dtype=np.uint64)
@@ -158,45 +159,112 @@ def grouped(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator[tupl
         yield t, np.append(firsts(t), t.num_rows)
 
 
-def cross_pairs(members: DataFrame, classes: DataFrame, of: DataFrame, percent: int) -> DataFrame:
-    """Pairs of a bucket's classes in different components that may be similar enough."""
+def mixed_blocks(members: DataFrame, of: DataFrame) -> DataFrame:
+    """bucket, i, j, own, comp, cls: buckets of several components as pairs of blocks of bounded size;
+    a class is in each pair of blocks that its own block is one of."""
     m = members.join(of, "cls", "left").withColumn("comp", F.coalesce("root", "cls")).drop("root")
     mixed = m.groupBy("bucket").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count("*").alias("n")).where("x <> y").select("bucket", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
-    m = m.join(mixed, "bucket").join(classes, "cls").withColumn("own", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int"))
+    m = m.join(mixed, "bucket").withColumn("own", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int"))
     m = m.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    m = m.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", F.substring("comp", 1, 8).alias("comp"), "cls", "n_shingles", "bits")
+    return m.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "comp", "cls")
+
+
+def dealt(blocks: DataFrame) -> DataFrame:
+    return blocks.repartition("bucket", "i", "j").sortWithinPartitions("bucket", "i", "j")
+
+
+def block_rows(t: pa.Table, first: np.ndarray) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """For each pair of blocks: its first row, and the rows on either side of the comparison."""
+    i, j, own = (t.column(c).to_numpy() for c in ("i", "j", "own"))
+    for at, stop in zip(first[:-1].tolist(), first[1:].tolist()):
+        rows = np.arange(at, stop)
+        same = i[at] == j[at]
+        yield at, rows if same else rows[own[at:stop] == i[at]], rows if same else rows[own[at:stop] == j[at]]
+
+
+def promising(members: DataFrame, classes: DataFrame, of: DataFrame, percent: int) -> DataFrame:
+    """bucket and cls of the classes that, by the estimate, may be linked with a class of another
+    component in their bucket. The pairs themselves are not written."""
     least = 1.0 - 2.0**-BITS - (percent / 100 - MARGIN) * (1.0 - 2.0**-BITS)
     most_unlike = int(np.floor(least * N_MINIMA + 1e-9))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lanes = np.uint64(0x1111111111111111)
         for t, first in grouped(batches, ["bucket", "i", "j"]):
-            i, j, own, n = (t.column(c).to_numpy() for c in ("i", "j", "own", "n_shingles"))
-            comp = np.frombuffer(b"".join(t.column("comp").to_pylist()), np.uint64)
+            n = t.column("n_shingles").to_numpy()
+            comp = np.unique(np.array(t.column("comp").to_pylist(), object), return_inverse=True)[1]
             bits = t.column("bits").combine_chunks().flatten().to_numpy().view(np.uint64).reshape(-1, PACKED_WORDS)
-            a_out, b_out = [], []
-            for at, stop in zip(first[:-1].tolist(), first[1:].tolist()):
-                rows = np.arange(at, stop)
-                left = rows if i[at] == j[at] else rows[own[at:stop] == i[at]]
-                right = rows if i[at] == j[at] else rows[own[at:stop] == j[at]]
+            found = np.zeros(t.num_rows, bool)
+            for _, left, right in block_rows(t, first):
                 for s in range(0, len(left), 256):
                     x = left[s : s + 256]
                     ok = (comp[x][:, None] != comp[right]) & (np.minimum(n[x][:, None], n[right]) * 100 >= np.maximum(n[x][:, None], n[right]) * percent)
-                    if i[at] == j[at]:
-                        ok &= x[:, None] < right
                     p, q = np.nonzero(ok)
                     p, q = x[p], right[q]
                     d = bits[p] ^ bits[q]
                     d |= d >> np.uint64(1)
                     d |= d >> np.uint64(2)
                     near = np.bitwise_count(d & lanes).sum(1) <= most_unlike
-                    a_out.append(p[near]), b_out.append(q[near])
+                    found[p[near]] = True
+                    found[q[near]] = True
+            yield from t.select(["bucket", "cls"]).filter(pa.array(found)).to_batches(10_000)
+
+    rows = mixed_blocks(members, of).join(classes, "cls").select("bucket", "i", "j", "own", "comp", "cls", "n_shingles", "bits")
+    return dealt(rows).mapInArrow(run, "bucket long, cls binary").distinct()
+
+
+def shared_sizes(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray) -> np.ndarray:
+    """How many members each left set shares with each right set."""
+    rows = np.union1d(left, right)
+    sizes = np.array([len(sets[r]) for r in rows])
+    values, back, times = np.unique(np.concatenate([sets[r] for r in rows]), return_inverse=True, return_counts=True)
+    # Members of one set only are shared by no two.
+    column = np.cumsum(times > 1) - 1
+    keep = times[back] > 1
+    row, col = np.repeat(np.arange(len(rows)), sizes)[keep], column[back[keep]]
+    a, b = np.searchsorted(rows, left), np.searchsorted(rows, right)
+    out = np.zeros((len(left), len(right)), np.float32)
+    for c in range(0, int(column[-1]) + 1 if len(column) else 0, 2048):
+        part = np.zeros((len(rows), 2048), np.float32)
+        here = (col >= c) & (col < c + 2048)
+        part[row[here], col[here] - c] = 1
+        out += part[a] @ part[b].T
+    return out
+
+
+def cross_links(members: DataFrame, sets: DataFrame, of: DataFrame, percent: int) -> DataFrame:
+    """Links a, b across components by the full sets; of links that join what a block's earlier links
+    have joined already, none is written, so a block has fewer links than classes."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t, first in grouped(batches, ["bucket", "i", "j"]):
+            full = [np.frombuffer(x.as_buffer(), np.uint64) for x in t.column("members").combine_chunks()]
+            n = np.array([len(x) for x in full])
+            comp = np.unique(np.array(t.column("comp").to_pylist(), object), return_inverse=True)[1]
+            a_out, b_out = [], []
+            for _, left, right in block_rows(t, first):
+                up: dict[int, int] = {}
+
+                def top(c: int, up: dict[int, int] = up) -> int:
+                    while up.get(c, c) != c:
+                        up[c] = up.get(up[c], up[c])
+                        c = up[c]
+                    return c
+
+                for s in range(0, len(left), 256):
+                    x = left[s : s + 256]
+                    both = shared_sizes(full, x, right)
+                    link = (100 * both >= percent * (n[x][:, None] + n[right] - both)) & (comp[x][:, None] != comp[right])
+                    for p, q in zip(*np.nonzero(link)):
+                        u, v = top(int(comp[x[p]])), top(int(comp[right[q]]))
+                        if u != v:
+                            up[u] = v
+                            a_out.append(x[p]), b_out.append(right[q])
             cls = t.column("cls")
-            p, q = (pa.array(np.concatenate(v) if v else np.zeros(0, np.int64), pa.int64()) for v in (a_out, b_out))
-            yield from pa.Table.from_arrays([cls.take(p), cls.take(q)], ["a", "b"]).to_batches(10_000)
+            yield from pa.Table.from_arrays([cls.take(pa.array(v, pa.int64())) for v in (a_out, b_out)], ["a", "b"]).to_batches(10_000)
 
-    dealt = m.repartition("bucket", "i", "j").sortWithinPartitions("bucket", "i", "j")
-    return dealt.mapInArrow(run, "a binary, b binary").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+    rows = mixed_blocks(members, of).join(sets, "cls").select("bucket", "i", "j", "own", "comp", "cls", "members")
+    return dealt(rows).mapInArrow(run, "a binary, b binary").distinct()
 
 
 def full_sets(docs: DataFrame, wanted: DataFrame, k: int) -> DataFrame:
@@ -216,7 +284,7 @@ def full_sets(docs: DataFrame, wanted: DataFrame, k: int) -> DataFrame:
     return packed(docs).join(rep, "doc_id").select("packed", "cls").mapInArrow(run, "cls binary, members binary")
 
 
-def confirmed(pairs: DataFrame, docs: DataFrame, reps: DataFrame, k: int, percent: int) -> DataFrame:
+def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs whose full sets are similar enough."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -228,9 +296,6 @@ def confirmed(pairs: DataFrame, docs: DataFrame, reps: DataFrame, k: int, percen
                 keep.append(100 * both >= percent * (len(u) + len(v) - both))
             yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
 
-    pairs = stored(pairs, "near-pairs")
-    involved = pairs.select(F.col("a").alias("cls")).union(pairs.select("b")).distinct().join(reps, "cls")
-    sets = stored(full_sets(docs, involved, k), "near-sets")
     both = pairs.join(sets.select(F.col("cls").alias("a"), F.col("members").alias("x")), "a").join(sets.select(F.col("cls").alias("b"), F.col("members").alias("y")), "b")
     return both.select("a", "b", "x", "y").mapInArrow(run, "a binary, b binary")
 
@@ -267,10 +332,13 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     shared = bands.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1").select("bucket")
     members = stored(bands.join(shared, "bucket"), "band-members")
     # Only classes that share a bucket are looked at again.
-    classes = stored(classes.select("cls", "n_shingles", "bits").join(members.select("cls").distinct(), "cls", "left_semi").dropDuplicates(["cls"]), "near-classes")
-    links = stored(confirmed(pivot_pairs(members, classes, percent), docs, reps, k, percent), "near-links")
-    more = confirmed(cross_pairs(members, classes, components(links), percent), docs, reps, k, percent)
-    of = components(links.union(more))
+    again = members.select("cls").distinct()
+    classes = stored(classes.select("cls", "n_shingles", "bits").join(again, "cls", "left_semi").dropDuplicates(["cls"]), "near-classes")
+    sets = stored(full_sets(docs, reps.join(again, "cls", "left_semi"), k).dropDuplicates(["cls"]), "near-sets")
+    links = stored(confirmed(pivot_pairs(members, classes, percent), sets, percent), "near-links")
+    of = components(links)
+    left = stored(members.join(promising(members, classes, of, percent), ["bucket", "cls"], "left_semi"), "promising")
+    of = components(links.union(cross_links(left, sets, of, percent)))
     named = reps.join(of, "cls", "left").withColumn("root", F.coalesce("root", "cls"))
     smallest = named.groupBy("root").agg(F.min("rep").alias("component_id"))
     by_class = named.join(smallest, "root").select("cls", "component_id")
