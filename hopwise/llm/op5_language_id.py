@@ -139,8 +139,11 @@ def kneser_ney(counted: dict[str, tuple[list[str], np.ndarray]]) -> CharacterMod
             at, hit = find(own_names, names)
             weight[hit, j] = discount * followers[at[hit]] / totals[at[hit]]
             at, hit = find(own_names, context)
-            total = np.where(hit, totals[at], 1)
             g, there = find(own, grams)
+            if not len(own):  # all of this language's words are shorter
+                p[:, j] = lower[:, j]
+                continue
+            total = np.where(hit, totals[at], 1)
             seen = np.where(there, np.maximum(counts[g] - discount, 0), 0) / total
             p[:, j] = seen + np.where(hit, discount * followers[at] / total, 1) * lower[:, j]
         out.grams.append(grams)
