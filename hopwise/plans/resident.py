@@ -59,6 +59,8 @@ def groups(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...] = ("query_id
 
 def adjacency_of(t: pa.Table) -> tuple[dict[int, list[int]], dict[int, int]]:
     """Neighbour lists and floors of rows sorted by (src, dst)."""
+    if not t.num_rows:
+        return {}, {}
     src, dst, dt = (t.column(c).to_numpy() for c in ("src", "dst", "dt"))
     cuts = np.flatnonzero(np.diff(src)) + 1
     starts = [0, *cuts.tolist()]

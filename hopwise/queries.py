@@ -256,7 +256,7 @@ register("speedup_table", lambda spark, d: measures.speedup(spark.createDataFram
 
 # -- workloads' figures that do not depend on the machine -------------------------
 
-register("work_by_hops", experiments.hop_work)
+register("work_by_hops", lambda spark, d: experiments.hop_work(spark, d, ks=(3, 4), n=2))
 register("width_sweep", lambda spark, d: experiments.bench_width(spark, d, "part_flow_bulk", (1, 10, 100, 1000)).drop("seconds"))
 register("hand_over_balance", lambda spark, d: experiments.bench_balance(spark, d, "trade_urgent", 6, slice_probes=500))
 register("work_by_results", experiments.bench_result_counts)
