@@ -6,7 +6,8 @@ space, is joined over the whole corpus; sentences that any span but the first wi
 hash covers are removed. First is the span of the smallest doc_id, then the earliest.
 
 A sentence ends at a line end, or at `.`, `!` or `?` before white space; it keeps the
-white space after it. Null text is empty: no sentences, nothing removed. Rows that
+white space after it, and a longer one is cut after every `MOST_WORDS` words, so that
+text without stops has spans too. Null text is empty: no sentences, nothing removed. Rows that
 repeat a doc_id are one document here: a span is placed by doc_id and sentence, and
 what goes from one of them goes from all. Empty tables give no rows.
 
@@ -25,6 +26,8 @@ from pyspark.sql import functions as F
 from .bytescan import LOWER, SPACES, prefix_sums, run_sums, span_hash, words
 from .common import slices, stored, text_buffers
 
+#: Words of a sentence's pieces.
+MOST_WORDS = 12
 _END = np.zeros(256, bool)
 _END[[*b".!?"]] = True
 
@@ -44,6 +47,11 @@ def sentences(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray
     new = np.ones(len(begins), bool)
     new[1:] = (group[1:] != group[:-1]) | (doc[1:] != doc[:-1])
     first = begins[new]
+    # Every sentence begins with a word; each MOST_WORDS-th word of it begins a piece.
+    start, _, _ = words(data, off)
+    of = np.searchsorted(first, start, "right") - 1
+    place = np.arange(len(start)) - np.searchsorted(start, first)[of] if len(start) else start
+    first = start[place % MOST_WORDS == 0]
     return first, np.diff(np.searchsorted(first, off))
 
 
