@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-import os
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -15,7 +16,9 @@ def shared_dir(spark: SparkSession) -> str:
     if named:
         return named
     if spark.sparkContext.getCheckpointDir() is None:
-        spark.sparkContext.setCheckpointDir(os.path.join(tempfile.gettempdir(), "hopwise-checkpoints"))
+        local = tempfile.mkdtemp(prefix="hopwise-checkpoints-")
+        atexit.register(shutil.rmtree, local, ignore_errors=True)
+        spark.sparkContext.setCheckpointDir(local)
     return spark.sparkContext.getCheckpointDir()
 
 
