@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-import os
+import atexit
+import shutil
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -27,7 +28,9 @@ def shared_dir(spark: SparkSession) -> str:
         return named
     at = spark.sparkContext.getCheckpointDir()
     if at is None:
-        spark.sparkContext.setCheckpointDir(os.path.join(tempfile.gettempdir(), "hopwise-checkpoints"))
+        local = tempfile.mkdtemp(prefix="hopwise-checkpoints-")
+        atexit.register(shutil.rmtree, local, ignore_errors=True)
+        spark.sparkContext.setCheckpointDir(local)
         at = spark.sparkContext.getCheckpointDir()
     return at
 
