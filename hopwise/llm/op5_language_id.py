@@ -21,11 +21,13 @@ first language in order of name wins) and extra columns need no care.
 
 from __future__ import annotations
 
+import pickle
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -169,22 +171,31 @@ def sampled(labelled: DataFrame, docs_per_lang: int, most_langs: int, longest: i
     return rows.where(F.pmod(F.xxhash64("text"), F.lit(1_000_003)) < rate[F.col("lang")] * 1_000_003)
 
 
+def _model_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The pickled models of rows <lang, word, count>, if there are any."""
+    held = [b for b in batches if b.num_rows]
+    if not held:
+        return
+    t = pa.Table.from_batches(held).sort_by([("lang", "ascending"), ("word", "ascending")])
+    counted = {}
+    for lang in t.column("lang").unique().to_pylist():
+        own = t.filter(pc.equal(t.column("lang"), lang))
+        counted[lang] = (own.column("word").to_pylist(), own.column("count").to_numpy().astype(float))
+    yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(kneser_ney(counted), protocol=5)], pa.binary())], ["models"])
+
+
 def fit(labelled: DataFrame, docs_per_lang: int = 1500, most_langs: int = 200, longest: int = 65_536, spread: int = 6) -> Fitted:
-    """Fit on the bounded sample; what comes to the driver is its distinct words with their counts."""
+    """Fit on the bounded sample, in one task."""
     from .common import stored
 
     sample = stored(sampled(labelled, docs_per_lang, most_langs, longest), "lang-sample")
     tokens = sample.select("lang", F.explode(F.split(F.lower("text"), r"[\x00-\x40\x5B-\x60\x7B-\x7F]+")).alias("word"))
-    counts = tokens.where("word <> ''").groupBy("lang", "word").count().toArrow()
-    counted = {}
-    lang, word, n = counts.column("lang").to_pylist(), counts.column("word").to_pylist(), counts.column("count").to_numpy()
-    for name in sorted(set(lang)):
-        at = [i for i, x in enumerate(lang) if x == name]
-        at.sort(key=word.__getitem__)
-        counted[name] = ([word[i] for i in at], n[at].astype(float))
-    if not counted:
+    counts = tokens.where("word <> ''").groupBy("lang", "word").count()
+    # The sample bounds the words, so one task can hold them; the driver gets the finished arrays only.
+    made = counts.repartition(1).mapInArrow(_model_task, "models binary").collect()
+    if not made:
         return Fitted(None, {})
-    fitted = Fitted(kneser_ney(counted), {})
+    fitted = Fitted(pickle.loads(made[0]["models"]), {})
     scored = identify(sample.select(F.lit(0).alias("doc_id"), "text"), fitted).where(F.col("lang_pred") != UNKNOWN)
     for r in scored.groupBy("lang_pred").agg(F.percentile("cross_entropy", F.array(F.lit(0.25), F.lit(0.75))).alias("q")).collect():
         fitted.most[r["lang_pred"]] = r["q"][1] + spread * max(0.25, r["q"][1] - r["q"][0])
