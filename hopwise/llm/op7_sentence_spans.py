@@ -1,13 +1,16 @@
 """Substring deduplication by sliding sentence spans.
 
 From every sentence a span slides on: the shortest run of at least two sentences that
-has `least_words` words. Its hash, over the lower-cased words and so blind to white
-space, is joined over the whole corpus; sentences that any span but the first with its
-hash covers are removed. First is the span of the smallest doc_id, then the earliest.
+has `least_words` words. With `to_ends` another runs back from every sentence, so that
+the spans of a repeat reach to its last sentence, and a text too short for a span is one.
+A span's hash, over the lower-cased words and so blind to white space, is joined over the
+whole corpus; sentences that any span but the first with its hash covers are removed.
+First is the span of the smallest doc_id, then the earliest.
 
 A sentence ends at a line end, or at `.`, `!` or `?` before white space; it keeps the
-white space after it, and a longer one is cut after every `MOST_WORDS` words, so that
-text without stops has spans too. Null text is empty: no sentences, nothing removed. Rows that
+white space after it. One of more than `MOST_WORDS` words is cut into pieces, so that
+text without stops has spans too, at words whose hash is the least of all `NEAR` words
+around: a passage is cut at the same words whatever stands before it. Null text is empty: no sentences, nothing removed. Rows that
 repeat a doc_id are one document here: a span is placed by doc_id and sentence, and
 what goes from one of them goes from all. Empty tables give no rows.
 
@@ -26,14 +29,36 @@ from pyspark.sql import functions as F
 from .bytescan import LOWER, SPACES, prefix_sums, run_sums, span_hash, words
 from .common import slices, stored, text_buffers
 
-#: Words of a sentence's pieces.
+#: A sentence of more words is cut.
 MOST_WORDS = 12
+#: A cut's word has the least hash of this many words to its left and right.
+NEAR = 4
+#: A piece without such a word (one word over and over) is cut every MOST_WORDS words from here on.
+LONG_PIECE = 48
 _END = np.zeros(256, bool)
 _END[[*b".!?"]] = True
 
 
-def sentences(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """First byte of each sentence that has one, and the number of sentences of each text."""
+def piece_starts(word_hash: np.ndarray, place: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Whether a piece begins at each word, given its place in its sentence and that one's words."""
+    cut = (size > MOST_WORDS) & (place >= NEAR) & (place + NEAR <= size)
+    at = np.flatnonzero(cut)
+    least = np.ones(len(at), bool)
+    for j in range(1, NEAR + 1):
+        least &= word_hash[at] < word_hash[at - j]
+        # The last of them may be the next sentence's first word, which is not looked at.
+        if j < NEAR:
+            least &= word_hash[at] <= word_hash[at + j]
+    cut[at] = least
+    cut |= place == 0
+    begin = np.flatnonzero(cut)
+    words_in = np.diff(np.append(begin, len(cut)))
+    after = np.arange(len(cut)) - np.repeat(begin, words_in)
+    return cut | ((np.repeat(words_in, words_in) > LONG_PIECE) & (after % MOST_WORDS == 0))
+
+
+def hashed_sentences(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """sentences(), and the first byte and hash of each lower-cased word."""
     after = np.zeros(len(data) + 1, bool)
     blank = SPACES[data]
     after[1:] = data == 10
@@ -47,43 +72,57 @@ def sentences(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray
     new = np.ones(len(begins), bool)
     new[1:] = (group[1:] != group[:-1]) | (doc[1:] != doc[:-1])
     first = begins[new]
-    # Every sentence begins with a word; each MOST_WORDS-th word of it begins a piece.
-    start, _, _ = words(data, off)
-    of = np.searchsorted(first, start, "right") - 1
-    place = np.arange(len(start)) - np.searchsorted(start, first)[of] if len(start) else start
-    first = start[place % MOST_WORDS == 0]
-    return first, np.diff(np.searchsorted(first, off))
+    low = LOWER[data]
+    start, end, _ = words(low, off)
+    word_hash = span_hash(prefix_sums(low), start, end)
+    # Every sentence begins with a word, and so does every piece of it.
+    if len(start):
+        head = np.searchsorted(start, first)
+        size = np.diff(np.append(head, len(start)))
+        first = start[piece_starts(word_hash, np.arange(len(start)) - np.repeat(head, size), np.repeat(size, size))]
+    return first, np.diff(np.searchsorted(first, off)), start, word_hash
+
+
+def sentences(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """First byte of each sentence or piece that has one, and the number of them in each text."""
+    return hashed_sentences(data, off)[:2]
 
 
-def spans(data: np.ndarray, off: np.ndarray, least_words: int, least_sentences: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def spans(data: np.ndarray, off: np.ndarray, least_words: int, least_sentences: int, to_ends: bool = False) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Text, first and last-but-one sentence (within the text) and hash of each span."""
-    low = LOWER[data]
-    first, count = sentences(data, off)
-    start, end, _ = words(low, off)
-    sums = run_sums(span_hash(prefix_sums(low), start, end))
+    first, count, start, word_hash = hashed_sentences(data, off)
+    sums = run_sums(word_hash)
     word_of = np.append(np.searchsorted(start, first), len(start))
     stop = np.cumsum(count)
     doc = np.repeat(np.arange(len(count)), count)
     here = np.arange(len(first))
     until = np.maximum(here + least_sentences, np.searchsorted(word_of, word_of[:-1] + least_words))
     ok = until <= stop[doc]
-    here, until, doc = here[ok], until[ok], doc[ok]
-    base = (stop - count)[doc]
-    return doc, here - base, until - base, span_hash(sums, word_of[here], word_of[until])
-
-
-def corpus_spans(docs: DataFrame, least_words: int, least_sentences: int) -> DataFrame:
+    a, b, of = here[ok], until[ok], doc[ok]
+    if to_ends:
+        end = here + 1
+        since = np.minimum(end - least_sentences, np.searchsorted(word_of, word_of[end] - least_words, "right") - 1)
+        back = since >= (stop - count)[doc]
+        # A run that is the shortest from both its ends is one span.
+        back[back] = until[since[back]] != end[back]
+        short = np.flatnonzero((count > 0) & ~np.isin(np.arange(len(count)), of))
+        a, b, of = np.concatenate((a, since[back], (stop - count)[short])), np.concatenate((b, end[back], stop[short])), np.concatenate((of, doc[back], short))
+    base = (stop - count)[of]
+    return of, a - base, b - base, span_hash(sums, word_of[a], word_of[b])
+
+
+def corpus_spans(docs: DataFrame, least_words: int, least_sentences: int, to_ends: bool) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
-            doc, a, b, h = spans(*text_buffers(batch.column(1)), least_words, least_sentences)
+            doc, a, b, h = spans(*text_buffers(batch.column(1)), least_words, least_sentences, to_ends)
             yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), batch.column(0).take(pa.array(doc)), pa.array(a, pa.int32()), pa.array(b, pa.int32())], ["span", "doc_id", "a", "b"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "span long, doc_id long, a int, b int")
 
 
-def repeated_sentences(docs: DataFrame, least_words: int = 16, least_sentences: int = 2) -> DataFrame:
+def repeated_sentences(docs: DataFrame, least_words: int = 16, least_sentences: int = 2, to_ends: bool = False) -> DataFrame:
     """doc_id and the spans [a, b) of sentences to remove from it."""
-    every = corpus_spans(docs, least_words, least_sentences)
+    every = corpus_spans(docs, least_words, least_sentences, to_ends)
     first = every.groupBy("span").agg(F.min(F.struct("doc_id", "a")).alias("first"), F.count("*").alias("n")).where("n > 1").select("span", "first")
     later = every.join(first, "span").where(~(F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("a") == F.col("first.a"))))
     return stored(later.groupBy("doc_id").agg(F.collect_set(F.struct("a", "b")).alias("cut")), "sentence-spans")
@@ -92,7 +131,7 @@ def repeated_sentences(docs: DataFrame, least_words: int = 16, least_sentences:
 KEPT = "doc_id long, n_bytes long, n_sentences long, n_removed long, n_removed_bytes long, kept string"
 
 
-def remove_repeated_spans(docs: DataFrame, least_words: int = 16, least_sentences: int = 2) -> DataFrame:
+def remove_repeated_spans(docs: DataFrame, least_words: int = 16, least_sentences: int = 2, to_ends: bool = False) -> DataFrame:
     """KEPT of every row; `kept` is the text without the removed sentences."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -120,7 +159,7 @@ def remove_repeated_spans(docs: DataFrame, least_words: int = 16, least_sentence
                 [c.split()[0] for c in KEPT.split(", ")],
             )
 
-    cuts = repeated_sentences(docs, least_words, least_sentences)
+    cuts = repeated_sentences(docs, least_words, least_sentences, to_ends)
     d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return d.join(cuts, "doc_id", "left").select("doc_id", "text", "cut").mapInArrow(run, KEPT)
 

@@ -55,7 +55,7 @@ def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_sentence_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = remove_repeated_spans(table(spark, sf_dir, "documents"))
+    out = remove_repeated_spans(table(spark, sf_dir, "documents"), to_ends=True)
     return out.select("doc_id", "n_bytes", "n_sentences", "n_removed", "n_removed_bytes", F.sha2("kept", 256).alias("kept_sha256"))
 
 

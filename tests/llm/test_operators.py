@@ -217,6 +217,19 @@ def test_sentence_spans_against_brute_force(spark):
         assert got[i].kept.split() == [w for x, gone in zip(s, cover[i]) if not gone for w in x]
 
 
+def test_repeats_go_to_their_last_sentence(spark):
+    passage = "".join(f"{words(10, 50 + i)}. " for i in range(4)) + "short end. "
+    bare = words(60, 90, 5000)
+    rows = [(1, f"{words(5, 1)}. {passage}{words(5, 2)}."), (2, f"{words(7, 3)}. {passage}{words(5, 4)}."), (3, "a few words"), (4, "A few  words")]
+    rows += [(10 + i, f"{words(30 + i, 200 + i, 5000)} {bare} {words(30, 300 + i, 5000)}") for i in range(13)]
+    got = {r.doc_id: r.kept for r in remove_repeated_spans(spark.createDataFrame(rows, "doc_id long, text string"), to_ends=True).collect()}
+    assert got[1] == rows[0][1] and got[2] == f"{words(7, 3)}. {words(5, 4)}."
+    assert got[3] == "a few words" and got[4] == ""
+    # Inside text without stops, wherever the passage stands in it.
+    assert got[10] == rows[4][1]
+    assert all(len(got[10 + i].split()) <= 60 + i + 36 and " ".join(bare.split()[18:42]) not in got[10 + i] for i in range(1, 13))
+
+
 def test_near_duplicates_against_brute_force(spark, monkeypatch):
     import hopwise.llm.op9_minhash as op
 
