@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..functions.paths import cosine, page_hrefs
+from ..functions.paths import page_hrefs
 from ..operators.graph import clean_edges
 
 
@@ -120,28 +124,46 @@ def entity_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.distinct()
 
 
-def vector_knn(embeddings: DataFrame, m: int = 5, cells: int = 64) -> DataFrame:
-    """Each vector to its m nearest by cosine among vectors that share a random-hyperplane cell in one
-    of four tables: an approximate neighbour graph without comparing all pairs."""
-    import random
-
-    rnd, bits = random.Random(11), max(1, cells.bit_length() - 1)
-    e = embeddings.select("vec_id", "embedding")
-    dims = len(e.first()["embedding"])
-    tables = []
-    for i in range(4):
-        code = F.lit(0)
-        for b in range(bits):
-            plane = F.array(*(F.lit(rnd.choice((-1.0, 1.0))) for _ in range(dims)))
-            side = F.aggregate(F.zip_with("embedding", plane, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-            code = code + F.when(side > 0, F.lit(1 << b)).otherwise(F.lit(0))
-        tables.append(F.concat(F.lit(f"{i}:"), code.cast("string")))
-    cell = e.select("vec_id", "embedding", F.explode(F.array(*tables)).alias("cell"))
-    x, y = cell.alias("x"), cell.alias("y")
-    near = x.join(y, (F.col("x.cell") == F.col("y.cell")) & (F.col("x.vec_id") != F.col("y.vec_id")))
-    scored = near.select(F.col("x.vec_id").alias("src"), F.col("y.vec_id").alias("dst"), cosine(F.col("x.embedding"), F.col("y.embedding")).alias("cos")).dropDuplicates(["src", "dst"])
+def _nearest(m: int) -> Callable[[pa.Table], pa.Table]:
+    """For one pair of blocks, the m nearest data vectors of each query vector."""
+
+    def run(t: pa.Table) -> pa.Table:
+        ids = t.column("vec_id").to_numpy()
+        v = np.array(t.column("embedding").to_pylist(), np.float64).reshape(len(ids), -1)
+        size = np.sqrt((v * v).sum(1, keepdims=True))
+        v = np.divide(v, size, out=np.zeros_like(v), where=size > 0)
+        asks = t.column("asks").to_numpy(zero_copy_only=False)
+        q_ids, q, d_ids, d = ids[asks], v[asks], ids[~asks], v[~asks]
+        order = np.argsort(d_ids, kind="stable")
+        d_ids, first = np.unique(d_ids[order], return_index=True)
+        d = d[order]
+        out: list[list[np.ndarray]] = [[np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0)]]
+        for at in range(0, len(q_ids) if len(d_ids) else 0, 512):
+            # Rounded, so that equal vectors tie wherever they stand; rows that repeat an id count as their nearest.
+            far = np.minimum.reduceat(-np.round(q[at : at + 512] @ d.T, 12), first, axis=1)
+            far[q_ids[at : at + 512, None] == d_ids] = np.inf
+            row, col = np.nonzero((far <= np.partition(far, m - 1, 1)[:, m - 1 : m] if len(d_ids) > m else True) & (far < np.inf))
+            best = np.lexsort((col, far[row, col], row))
+            row, col = row[best], col[best]
+            keep = np.arange(len(row)) - np.searchsorted(row, row) < m
+            row, col = row[keep], col[keep]
+            for have, more in zip(out, (q_ids[at + row], d_ids[col], -far[row, col])):
+                have.append(more)
+        return pa.table([np.concatenate(x) for x in out], ["src", "dst", "cos"])
+
+    return run
+
+
+def vector_knn(embeddings: DataFrame, m: int = 5, block_rows: int = 4096) -> DataFrame:
+    """Each vector to its m nearest by cosine among all others, ties by id: blocks of vectors are
+    compared pair by pair, so a task holds two blocks and the comparisons grow with the square."""
+    e = embeddings.select(F.col("vec_id").cast("bigint").alias("vec_id"), "embedding").where("vec_id is not null and embedding is not null")
+    blocks = max(1, -(-e.count() // block_rows))
+    e = e.withColumn("x", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int")).withColumn("y", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    both = e.withColumn("asks", F.lit(True)).unionByName(e.select("vec_id", "embedding", F.col("y").alias("x"), F.col("x").alias("y"), F.lit(False).alias("asks")))
+    near = both.groupBy("x", "y").applyInArrow(_nearest(m), "src bigint, dst bigint, cos double").groupBy("src", "dst").agg(F.max("cos").alias("cos"))
     rank = F.row_number().over(W.partitionBy("src").orderBy(F.desc("cos"), "dst"))
-    return clean_edges(scored.withColumn("place", rank).where(F.col("place") <= m))
+    return clean_edges(near.withColumn("place", rank).where(F.col("place") <= m))
 
 
 FLOW_SQL = """select distinct src, dst from (select {vertex} as src, lead({vertex}) over (partition by l_orderkey

@@ -110,3 +110,22 @@ def test_streamed_cycle_alerts(spark, edges, arriving, tmp_path):
     alerts.stream_cycle_alerts(arriving, edges, 3, str(tmp_path / "o"), str(tmp_path / "c")).awaitTermination()
     got = spark.read.parquet(str(tmp_path / "o" / "alerts"))
     assert {(r.query_id, tuple(r.path)) for r in got.where("query_id = 1").collect()} == {(1, (2, 1)), (1, (2, 3, 1))}
+
+
+def test_nearest_vectors_against_brute_force(spark):
+    import random
+
+    from hopwise.sources.builders import vector_knn
+
+    rnd = random.Random(3)
+    rows = [(i * 7, [rnd.gauss(0, 1) for _ in range(16)]) for i in range(300)]
+    rows += [(5000 + i, rows[0][1]) for i in range(8)] + [(6000, [0.0] * 16)]
+    unit = {i: [x / (sum(y * y for y in v) ** 0.5 or 1) for x in v] for i, v in rows}
+    want = set()
+    for i, v in unit.items():
+        near = sorted((-round(sum(x * y for x, y in zip(v, w)), 9), j) for j, w in unit.items() if j != i)
+        want |= {(i, j) for _, j in near[:5]}
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    for block_rows in (4096, 100):
+        assert {(r.src, r.dst) for r in vector_knn(df, 5, block_rows).collect()} == want
+    assert vector_knn(df.limit(0)).count() == 0
