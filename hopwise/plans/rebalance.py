@@ -3,7 +3,8 @@
 Spark's tasks do not talk, so a shard works for a number of edge probes and returns its
 tree. Where fewer shards live than there is room for, or one waits on far more than the
 mean, a shard that is not done splits off half of its parked roots; they become a shard
-of their own, without floors, in the next slice. A slice's paths are written once.
+of their own, without floors and with a number never used before, in the next slice. A
+slice's paths are written once. Slices go on until no tree is left, running or held.
 """
 
 from __future__ import annotations
@@ -13,6 +14,7 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..storage import stored
@@ -43,7 +45,7 @@ def _state(query: int, shard: int, kind: str, state: bytes, waiting: int) -> pa.
     return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, _STATE_ARROW)], schema=_STATE_ARROW)
 
 
-def _slice(live: DataFrame, reduced: DataFrame, queries: DataFrame, shards: int, number: int, spend: int, split: bool, options: dict) -> DataFrame:
+def _slice(live: DataFrame, reduced: DataFrame, queries: DataFrame, shards: int, spend: int, split: bool, options: dict) -> DataFrame:
     """One slice over <query_id, shard, state>."""
     q = queries.select("query_id", "s", "t", "k")
     graph = reduced.join(live.select("query_id", "shard"), "query_id").join(q, "query_id").select("query_id", "shard", "s", "t", "k", "src", "dst", "dt", F.lit(None).cast("binary").alias("state"))
@@ -75,7 +77,7 @@ def _slice(live: DataFrame, reduced: DataFrame, queries: DataFrame, shards: int,
             if given:
                 thief = SearchTree(None, {end}, k, options["width"], donor_floor=options["donor_floor"])
                 thief.take(given)
-                yield _state(query, shard + shards * 2**number, "state", packed_tree(thief), len(thief.leaves))
+                yield _state(query, shard, "thief", packed_tree(thief), len(thief.leaves))
             if len(tree.leaves):
                 yield _state(query, shard, "waits" if given and options["wait"] else "state", packed_tree(tree), len(tree.leaves))
             else:
@@ -93,33 +95,33 @@ def rebalanced_rows(edges: DataFrame, queries: DataFrame, width: int | None = 10
     room = max(shards, spark.sparkContext.defaultParallelism)
     live = q.where("s <> t").select("query_id", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))).alias("shard"), F.lit(b"").alias("state"))
     options = {"width": width, "donor_floor": donor_floor, "wait": wait}
-    out, report, split, held = None, [], False, None
-    for number in range(most_slices):
+    out, report, split, held, number, used = None, [], False, None, 0, shards
+    nth = F.row_number().over(W.partitionBy("query_id").orderBy("shard"))
+    while True:
         # Past the last slices what is left runs to its end.
         spend = slice_probes if number < most_slices - 1 else 1 << 60
-        rows = stored(_slice(live, reduced, q, shards, min(number, 24), spend, split, options), "slice")
+        rows = stored(_slice(live, reduced, q, shards, spend, split, options), "slice")
         out = rows if out is None else out.unionByName(rows)
-        state = rows.where("kind in ('state', 'waits')")
-        a = state.agg(F.count("*").alias("live"), F.coalesce(F.max("waiting"), F.lit(0)).alias("most"), F.coalesce(F.avg("waiting"), F.lit(0.0)).alias("mean")).first()
+        state = rows.where("kind in ('state', 'waits', 'thief')")
+        a = state.agg(F.count("*").alias("live"), F.count_if(F.col("kind") == "waits").alias("donors"), F.coalesce(F.max("waiting"), F.lit(0)).alias("most"), F.coalesce(F.avg("waiting"), F.lit(0.0)).alias("mean")).first()
         report.append({"slice": number, "live": a["live"], "most_waiting": a["most"], "mean_waiting": float(a["mean"]), "split": split})
-        if wait:
-            # A donor stands still until the slice after its thieves have run out.
-            donors = state.where("kind = 'waits'").select("query_id", "shard", "state")
-            runners = state.where("kind = 'state'").select("query_id", "shard", "state")
-            if held is not None:
-                donors = donors.unionByName(held)
-            if a["live"] - state.where("kind = 'waits'").count() == 0:
-                live, held = donors, None
-            else:
-                live, held = runners, donors
-            if not a["live"] and held is None and live.isEmpty():
-                break
+        # A donor gives to one thief a slice, so its shard orders the thieves of a query.
+        thieves = rows.where("kind = 'thief'").withColumn("shard", (nth + (used - 1)).cast("int")).select("query_id", "shard", "state")
+        runners = rows.where("kind = 'state'").select("query_id", "shard", "state").unionByName(thieves)
+        used = thieves.agg(F.max("shard").alias("most")).first()["most"] or used - 1
+        used += 1
+        # A donor stands still until the slice after its thieves have run out.
+        donors = rows.where("kind = 'waits'").select("query_id", "shard", "state")
+        if held is not None:
+            donors = donors.unionByName(held)
+        if a["live"] > a["donors"]:
+            live, held = runners, donors if wait else None
+        elif a["donors"] or held is not None and not held.isEmpty():
+            live, held = donors, None
         else:
-            live = state.select("query_id", "shard", "state")
-            if not a["live"]:
-                break
+            return out, report
         split = a["live"] < room or a["most"] > skew_limit * max(1.0, float(a["mean"]))
-    return out, report
+        number += 1
 
 
 def rebalanced_paths(edges: DataFrame, queries: DataFrame, **options) -> DataFrame:

@@ -116,3 +116,19 @@ def test_empty_inputs(spark, case):
     assert guided_paths(none, case[1]).count() == 0
     assert two_sided_paths(none, case[1]).count() == 0
     assert enumerate_paths(case[0], case[1].limit(0), method="guided").count() == 0
+
+
+def test_slices_go_on_until_all_trees_are_done(spark):
+    from hopwise.plans.rebalance import rebalanced_rows
+
+    edges = [(a, b) for a in range(8) for b in range(8) if a != b]
+    want = sorted(brute(adjacency(edges), 0, 7, 4))
+    e = spark.createDataFrame(edges, "src bigint, dst bigint")
+    q = spark.createDataFrame([(0, 0, 7, 4)], "query_id bigint, s bigint, t bigint, k int")
+    for wait, most_slices in ((True, 3), (False, 60)):
+        rows, report = rebalanced_rows(e, q, width=2, shards=2, slice_probes=4, wait=wait, most_slices=most_slices)
+        assert sorted(tuple(r.path) for r in rows.where("kind = 'path'").collect()) == want
+        assert any(r["split"] for r in report)
+        # Every shard ends once: no two trees had one number.
+        ends = [r.shard for r in rows.where("kind = 'count' and counter = 'probes'").collect()]
+        assert len(ends) == len(set(ends)) > 2
