@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from .common import table
 from .op1_token_counts import token_counts
 from .op2_warc_index import warc_round_trip
-from .op3_chat_examples import digests, format_conversations
+from .op3_chat_examples import digests, format_examples
 from .op4_quality_rules import quality_filter
 from .op5_language_id import fit, held_out, identify
 from .op6_decontaminate import benchmark_hits
@@ -35,7 +35,7 @@ def op2_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op3_chat_examples(spark: SparkSession, sf_dir: str) -> DataFrame:
     given = table(spark, sf_dir, "conversations").select("conv_id", F.col("turn").cast("long").alias("turn"), "role", "text")
     more = spark.createDataFrame(ESCAPED_CONVERSATION, "conv_id long, turn long, role string, text string")
-    return digests(format_conversations(given.unionByName(more)))
+    return digests(*format_examples(given.unionByName(more)))
 
 
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -155,6 +155,18 @@ def test_chat_round_trip(spark):
     assert digests(format_conversations(t.limit(0))).count() == 0
 
 
+def test_chat_digests_come_from_the_written_examples(spark):
+    from hopwise.llm.op3_chat_examples import format_examples
+
+    t = spark.createDataFrame(TURNS, "conv_id long, turn long, role string, text string")
+    segs, written = format_examples(t)
+    assert sorted(map(str, written.collect())) == sorted(map(str, examples(segs).collect())) and written.count() == 5
+    assert sorted(map(str, digests(segs, written).collect())) == sorted(map(str, digests(segs).collect()))
+    # Without an example its reply is not trained on.
+    less = {r.conv_id: r.loss_chars for r in digests(segs, written.where("conv_id <> 1 or target_seq <> 2")).collect()}
+    assert less[1] == 1 and less[4] == len(TURNS[-1][3])
+
+
 # -- statistics -------------------------------------------------------------------
 
 
