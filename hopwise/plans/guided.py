@@ -41,16 +41,17 @@ def init_tree(seeds: DataFrame) -> DataFrame:
     return seeds.groupBy("query_id", "shard").agg(F.count("*").alias("live_kids"))
 
 
-def guided_rows(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int = 4, bound: str = "hops", reduce: bool = True, relax: bool = True) -> DataFrame:
+def guided_rows(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int = 4, bound: str = "hops", reduce: bool = True, relax: bool = True, reduced: DataFrame | None = None) -> DataFrame:
     q = effective(queries, bound)
-    return run_engine(prepared(edges, q, reduce), q, "guided", shards, static=reduce, width=width, relax=relax)
+    return run_engine(prepared(edges, q, reduce) if reduced is None else reduced, q, "guided", shards, static=reduce, width=width, relax=relax)
 
 
-def guided_paths(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int = 4, mode: str = "resident", bound: str = "hops", reduce: bool = True, relax: bool = True, rebalance: bool | str = False, **more) -> DataFrame:
+def guided_paths(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int = 4, mode: str = "resident", bound: str = "hops", reduce: bool = True, relax: bool = True, rebalance: bool | str = False, reduced: DataFrame | None = None, **more) -> DataFrame:
     """<query_id, hops, path> of all simple paths of at most k hops, by guided search.
 
     mode: "resident" (a task holds its query's reduced graph), "paged" (neighbour lists are
     fetched round by round), "sql" (the tree is a table); rebalance: time slices with hand-over.
+    `reduced`: the queries' reduced graph, where it is made already (resident and paged mode).
     """
     if rebalance:
         from .rebalance import rebalanced_paths
@@ -59,12 +60,12 @@ def guided_paths(edges: DataFrame, queries: DataFrame, width: int | None = 10_00
     if mode == "paged":
         from .paged import paged_paths
 
-        return paged_paths(edges, queries, width=width, shards=shards, bound=bound, reduce=reduce, **more)
+        return paged_paths(edges, queries, width=width, shards=shards, bound=bound, reduce=reduce, reduced=reduced, **more)
     if mode == "sql":
         from .sqlmode import sql_paths
 
         return sql_paths(edges, queries, width=width, shards=shards, bound=bound, **more)
-    return paths_of(guided_rows(edges, queries, width, shards, bound, reduce, relax))
+    return paths_of(guided_rows(edges, queries, width, shards, bound, reduce, relax, reduced))
 
 
 def search_stats(edges: DataFrame, queries: DataFrame, engine: str = "guided", shards: int = 4, reduce: bool = True, **options) -> DataFrame:
@@ -105,10 +106,10 @@ def stitch(left: DataFrame, right: DataFrame) -> DataFrame:
     return both.select("query_id", (F.col("l_hops") + F.col("r_hops")).alias("hops"), join_halves(F.col("l"), F.col("r")).alias("path"))
 
 
-def two_sided_paths(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int = 4, bound: str = "hops") -> DataFrame:
+def two_sided_paths(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int = 4, bound: str = "hops", reduced: DataFrame | None = None) -> DataFrame:
     """All simple paths of at most k hops, by halves that meet at midpoints."""
     q = effective(queries, bound)
-    r = prepared(edges, q, True)
+    r = prepared(edges, q, True) if reduced is None else reduced
     m = stored(midpoints(edges, q), "midpoints")
     halves = [half_paths(edges, q, side, width, shards, r, m) for side in ("left", "right")]
     return direct_edges(edges, q).unionByName(stitch(*halves))
@@ -121,13 +122,23 @@ def first_paths(edges: DataFrame, queries: DataFrame, n: int = 1, width: int = 1
     return paths_of(rows)
 
 
-def enumerate_paths(edges: DataFrame, queries: DataFrame, method: str = "auto", **options) -> DataFrame:
-    """All simple s-t paths of at most k hops, by any method of the library."""
+def enumerate_paths(edges: DataFrame, queries: DataFrame, method: str = "auto", task_bytes: int = 2 << 30, **options) -> DataFrame:
+    """All simple s-t paths of at most k hops, by any method of the library; "auto" reduces the graph
+    and chooses method, mode and width by what a task of `task_bytes` holds, where not given."""
     from .. import baselines
-    from ..operators.bounds import largest_k
+    from .planner import choose
 
     if method == "auto":
-        method = "two_sided" if largest_k(queries) >= 4 else "guided"
+        if options.keys() & {"mode", "reduce", "relax", "rebalance"}:
+            # Options of guided search that say how to run it.
+            return guided_paths(edges, queries, **options)
+        q = effective(queries, options.get("bound", "hops"))
+        reduced = prepared(edges, q, True)
+        choice = choose(reduced, q, task_bytes)
+        options = {"width": choice.width, "reduced": reduced} | options
+        if choice.mode == "paged":
+            return guided_paths(edges, queries, mode="paged", **options)
+        method = choice.method
     methods = {"guided": guided_paths, "two_sided": two_sided_paths} | baselines.methods()
     return methods[method](edges, queries, **options)
 

@@ -85,10 +85,10 @@ def _round(state: DataFrame, reduced: DataFrame, queries: DataFrame, shards: int
     return dealt.mapInArrow(run, PAGED_ROWS)
 
 
-def paged_rows(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int = 4, bound: str = "hops", reduce: bool = True, fetch_block: int = 10_000, cache_fraction: float = 0.3) -> DataFrame:
+def paged_rows(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int = 4, bound: str = "hops", reduce: bool = True, fetch_block: int = 10_000, cache_fraction: float = 0.3, reduced: DataFrame | None = None) -> DataFrame:
     """PAGED_ROWS of all rounds; the cache of a shard holds that share of its query's edges."""
     q = effective(queries, bound)
-    reduced = prepared(edges, q, reduce)
+    reduced = prepared(edges, q, reduce) if reduced is None else reduced
     most = reduced.groupBy("query_id").agg(F.count("*").alias("n")).agg(F.coalesce(F.max("n"), F.lit(0)).alias("n")).first()["n"]
     options = {"width": width, "fetch_block": fetch_block, "cache_entries": int(most * cache_fraction)}
     state = q.where("s <> t").select("query_id", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))).alias("shard"), F.lit(b"").alias("state"), F.array("s").alias("need"))

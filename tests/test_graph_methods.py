@@ -132,3 +132,19 @@ def test_slices_go_on_until_all_trees_are_done(spark):
         # Every shard ends once: no two trees had one number.
         ends = [r.shard for r in rows.where("kind = 'count' and counter = 'probes'").collect()]
         assert len(ends) == len(set(ends)) > 2
+
+
+def test_auto_pages_what_does_not_fit_a_task(case, monkeypatch):
+    from hopwise.plans import paged
+
+    e, q, want = case
+    runs = []
+    inner = paged.paged_rows
+    monkeypatch.setattr(paged, "paged_rows", lambda *a, **o: runs.append(o) or inner(*a, **o))
+    few, some = q.where("query_id in (3, 4, 6)"), {3, 4, 6}
+    for task_bytes, n in ((2 << 30, 0), (1000, 1)):
+        rows = enumerate_paths(e, few, task_bytes=task_bytes).collect()
+        assert sorted((r.query_id, tuple(r.path)) for r in rows) == [x for x in want if x[0] in some]
+        assert len(runs) == n
+    assert runs[0]["width"] >= 1
+    assert sorted((r.query_id, tuple(r.path)) for r in enumerate_paths(e, q).collect()) == want and len(runs) == 1
