@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hopwise.llm.common import stored, table
@@ -19,32 +19,44 @@ from hopwise.session import ship_package
 ORACLE_SQL = None
 
 
+def row_key() -> Column:
+    """doc_id, or where it is null a number of the text, beyond all ids."""
+    own = F.xxhash64(F.col("text").cast("string")).bitwiseAND(F.lit((1 << 62) - 1)) + F.lit(1 << 62)
+    return F.coalesce(F.col("doc_id").cast("long"), own)
+
+
+def keyed(docs: DataFrame) -> DataFrame:
+    """docs as the operators take them, with the key of each row as its doc_id."""
+    return docs.withColumn("doc_id", row_key())
+
+
 def kept_rows(docs: DataFrame, verdicts: DataFrame) -> DataFrame:
-    """The rows of docs whose doc_id has a true `keep`; a null doc_id counts as a value."""
+    """The rows of docs whose key, the doc_id of the verdicts, has a true `keep`."""
     v = verdicts.where("keep").select(F.col("doc_id").alias("kept_id")).distinct()
-    return docs.join(v, F.col("doc_id").cast("long").eqNullSafe(F.col("kept_id")), "left_semi")
+    return docs.join(v, row_key() == F.col("kept_id"), "left_semi")
 
 
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops the documents that language identification rejects."""
     ship_package(spark)
-    found = identify(docs, fit(docs.where(~held_out(F.col("doc_id")))))
+    found = identify(keyed(docs), fit(docs.where(~held_out(F.col("doc_id")))))
     return kept_rows(docs, found.select("doc_id", (~F.col("rejected")).alias("keep")))
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps the document of the smallest doc_id of each near-duplicate group."""
     ship_package(spark)
-    found = near_duplicates(docs, k=5, percent=80)
-    # Rows that repeat the doc_id of a group's first document are copies of it too.
-    return kept_rows(docs, found.select("doc_id", F.col("kept").alias("keep"))).dropDuplicates(["doc_id"])
+    found = near_duplicates(keyed(docs), k=5, percent=80)
+    # Rows that repeat the key of a group's first document count as copies of it.
+    kept = kept_rows(docs, found.select("doc_id", F.col("kept").alias("keep")))
+    return kept.withColumn("row_key", row_key()).dropDuplicates(["row_key"]).drop("row_key")
 
 
 def substring_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Cuts repeated strings out of the texts; documents of which no word is left go."""
     ship_package(spark)
-    left = remove_repeats(docs).select(F.col("doc_id").alias("of_id"), "n_removed", "kept")
-    joined = docs.join(left, F.col("doc_id").cast("long").eqNullSafe(F.col("of_id")))
+    left = remove_repeats(keyed(docs)).select(F.col("doc_id").alias("of_id"), "n_removed", "kept")
+    joined = docs.join(left, row_key() == F.col("of_id"))
     changed = F.col("n_removed") > 0
     text = F.when(changed, F.col("kept")).otherwise(F.col("text"))
     out = joined.where(~changed | F.col("kept").rlike(r"[^\x20\x09-\x0D]"))
@@ -55,7 +67,7 @@ def substring_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 def benchmark_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops the documents that hold a benchmark passage."""
     ship_package(spark)
-    hits = benchmark_hits(docs, table(spark, sf_dir, "benchmark"))
+    hits = benchmark_hits(keyed(docs), table(spark, sf_dir, "benchmark"))
     return kept_rows(docs, hits.select("doc_id", (F.size("items") == 0).alias("keep")))
 
 

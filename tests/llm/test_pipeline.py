@@ -55,3 +55,15 @@ def test_mixing_samples(kept):
 
 def test_whole_run(spark, sf_dir, kept):
     assert {r.doc_id for r in corpus_pipeline.run(spark, sf_dir).collect()} == set(kept[4])
+
+
+def test_rows_without_id_are_judged_by_their_text(spark, sf_dir):
+    one, two = words(120, 501, 5000), words(120, 502, 5000)
+    docs = spark.createDataFrame([(None, one, "en", "s", 1), (None, one, "en", "s", 1), (None, two, "en", "s", 1), (600, words(120, 503, 5000), "en", "s", 1), (None, words(60, 504, 5000) + " " + words(40, 77, 5000), "en", "s", 1)], DOCS)
+    near = dict(corpus_pipeline.STAGES)["minhash near-duplicates"](spark, docs, sf_dir)
+    assert sorted(r.text for r in near.collect()) == sorted({r.text for r in docs.collect()})
+    clean = dict(corpus_pipeline.STAGES)["benchmark decontamination"](spark, near, sf_dir)
+    assert {r.text for r in clean.collect()} == {one, two, words(120, 503, 5000)}
+    both = spark.createDataFrame([(None, one, "en", "s", 1), (1, one + " more", "en", "s", 1)], DOCS)
+    cut = {r.doc_id: r.text for r in dict(corpus_pipeline.STAGES)["suffix-array dedup"](spark, both, sf_dir).collect()}
+    assert cut[1] == one + " more" and one not in cut.get(None, "")
