@@ -2,15 +2,15 @@
 
 from __future__ import annotations
 
-import atexit
-import shutil
-import tempfile
-import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql.types import StringType, StructField, StructType
+
+from ..storage import stored as stored_table
 
 #: Bytes of text that one numpy pass handles, so that its arrays stay near the cache; a longer
 #: single text is a pass of its own.
@@ -21,30 +21,54 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where none is named (tests)."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named
-    at = spark.sparkContext.getCheckpointDir()
-    if at is None:
-        local = tempfile.mkdtemp(prefix="hopwise-checkpoints-")
-        atexit.register(shutil.rmtree, local, ignore_errors=True)
-        spark.sparkContext.setCheckpointDir(local)
-        at = spark.sparkContext.getCheckpointDir()
-    return at
+def stored(df: DataFrame, label: str) -> DataFrame:
+    """df written to the shared folder and read back, compressed well: texts are long."""
+    return stored_table(df, label, compression="zstd")
 
 
-def new_path(spark: SparkSession, label: str) -> str:
-    return f"{shared_dir(spark)}/hopwise-{label}-{uuid.uuid4().hex}"
+#: What stands for a null doc_id in a row's key.
+NO_ID = (1 << 63) - 1
 
 
-def stored(df: DataFrame, label: str) -> DataFrame:
-    """Write df to the shared folder and read it back: cuts the lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = new_path(spark, label)
-    df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+def ids_name_rows(docs: DataFrame) -> bool:
+    """Whether every row has a doc_id of its own."""
+    return docs.select(F.col("doc_id").cast("long").alias("d")).groupBy("d").count().where("d is null or count > 1").isEmpty()
+
+
+def row_keys(docs: DataFrame, alone: bool | None = None) -> DataFrame:
+    """docs with `row_doc` and `row_text`, which tell rows apart by doc_id and text.
+
+    row_doc is doc_id, null after all others (as the greatest long); row_text a hash of the text, but 0 where every
+    doc_id names one row (`alone`), so that it costs nothing there. Rows alike in both are one
+    document.
+    """
+    doc = F.col("doc_id").cast("long")
+    alone = ids_name_rows(docs) if alone is None else alone
+    text = F.lit(0).cast("long") if alone else F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")), doc.isNull())
+    return docs.withColumns({"row_doc": F.coalesce(doc, F.lit(NO_ID)), "row_text": text})
+
+
+#: A key of more rows than one in so many is hot, so that there are fewer hot keys than this.
+HOT_KEYS = 10_000
+#: A key of fewer rows never is.
+HOT_ROWS = 5_000
+
+
+def join_counted(rows: DataFrame, keys: DataFrame, key: str, salt: list[str]) -> DataFrame:
+    """rows joined with the stored table `keys`, one row per `key`, which says in `n` how many rows
+    each has. Hot keys, fewer than HOT_KEYS whatever the data, are broadcast, and their rows dealt
+    by `salt` instead of meeting in one task."""
+    total = keys.agg(F.sum("n").alias("n")).first()["n"] or 0
+    most = max(HOT_ROWS, total // HOT_KEYS)
+    if keys.where(F.col("n") > most).isEmpty():
+        return rows.join(keys.drop("n"), key)
+    values = [c for c in keys.columns if c not in (key, "n")]
+    packed_up = F.struct(F.lit(True).alias("there"), *values)
+    hot = keys.where(F.col("n") > most).select(key, packed_up.alias("hot"))
+    rest = keys.where(F.col("n") <= most).select(key, F.lit(0).alias("deal"), packed_up.alias("cold"))
+    dealt = rows.join(F.broadcast(hot), key, "left").withColumn("deal", F.when(F.col("hot").isNull(), F.lit(0)).otherwise(F.pmod(F.xxhash64(*salt), F.lit(1 << 20)).cast("int") + 1))
+    found = dealt.join(rest, [key, "deal"], "left").withColumn("value", F.coalesce("hot", "cold")).where("value is not null")
+    return found.select(*rows.columns, *(F.col(f"value.{c}").alias(c) for c in values))
 
 
 def text_buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -76,18 +100,42 @@ def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SL
             at = end
 
 
-def packed(docs: DataFrame) -> DataFrame:
-    """doc_id and `packed`, the whole text compressed: what moves when texts are joined."""
-    import zstandard
+def mapped(docs: DataFrame, carry: list[str], start: Callable[[], Callable[[np.ndarray, np.ndarray], list[pa.Array]]], more: str) -> DataFrame:
+    """The `carry` columns of every row and, beside them, the columns `more` (DDL) that a function of
+    the texts' bytes and offsets gives; start() makes one for each task. No row moves."""
+    fields = {f.name: f.dataType for f in docs.schema.fields}
+    own = [F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(carry)]
+    if "text" in carry and isinstance(fields["text"], StringType):
+        at = carry.index("text")
+    else:
+        at = len(own)
+        own.append(F.col("text").cast("string").alias(f"c{at}"))
+    made = StructType.fromDDL(more).fields
+    n, names = len(carry), [f"c{i}" for i in range(len(carry))] + [f.name for f in made]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        function = start()
+        for batch in slices(batches, f"c{at}"):
+            yield pa.RecordBatch.from_arrays([*batch.columns[:n], *function(*text_buffers(batch.column(at)))], names)
+
+    schema = StructType([StructField(f"c{i}", fields[c]) for i, c in enumerate(carry)] + made)
+    return docs.select(*own).mapInArrow(run, schema).toDF(*carry, *(f.name for f in made))
+
+
+def packed(docs: DataFrame, keep: list[str]) -> DataFrame:
+    """The columns `keep` and `packed`, the whole text compressed: what moves when texts are joined."""
+    import zstandard
+
+    def start() -> Callable[[np.ndarray, np.ndarray], list[pa.Array]]:
         press = zstandard.ZstdCompressor(level=3).compress
-        for batch in slices(batches):
-            data, off = text_buffers(batch.column(1))
+
+        def function(data: np.ndarray, off: np.ndarray) -> list[pa.Array]:
             raw = data.tobytes()
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([press(raw[a:b]) for a, b in zip(off[:-1].tolist(), off[1:].tolist())], pa.binary())], ["doc_id", "packed"])
+            return [pa.array([press(raw[a:b]) for a, b in zip(off[:-1].tolist(), off[1:].tolist())], pa.binary())]
+
+        return function
 
-    return docs.selectExpr("cast(doc_id as long) as doc_id", "cast(text as string) as text").mapInArrow(run, "doc_id long, packed binary")
+    return mapped(docs, keep, start, "packed binary")
 
 
 def unpacked(column: pa.Array, most: int = SLICE_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:

@@ -16,10 +16,11 @@ string's grams, its anchor, and equal strings have their anchors in the same pla
 5. grams at a bucket's edges may go on in other buckets: the first occurrences of their
    strings are compared across boundaries by digest, counted before the shuffle.
 
-Null text is empty; texts shorter than `length` keep all bytes. Rows that repeat a
-doc_id are one document here: what goes from one of them goes from all, and equal
-strings at one (doc_id, position) are one string. Empty tables give no rows. A very
-long text is scanned as a pass of its own, with about 40 bytes of memory a byte.
+Null text is empty; texts shorter than `length` keep all bytes. Rows are told apart by
+doc_id and text: a null doc_id comes after all others, rows that share one are in the
+order of a hash of their texts, and only rows alike in both are one document, so that
+what goes from one of them goes from all. Empty tables give no rows. A very long text
+is scanned as a pass of its own, with about 40 bytes of memory a byte.
 """
 
 from __future__ import annotations
@@ -31,9 +32,10 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructField, StructType
 
 from .bytescan import BASE, BYTE_VALUE, mix
-from .common import packed, slices, stored, text_buffers, unpacked
+from .common import join_counted, packed, row_keys, slices, stored, text_buffers, unpacked
 
 GRAM = 32
 #: Strings that one bucket sorts, on average.
@@ -136,17 +138,16 @@ def earliest(cls: np.ndarray, doc: np.ndarray, pos: np.ndarray) -> np.ndarray:
     return out
 
 
-def solve_bucket(left: list[bytes], suffix: list[bytes], doc: np.ndarray, pos: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[tuple[int, int, bytes]]]:
+def solve_bucket(data: np.ndarray, off: np.ndarray, ahead: np.ndarray, doc: np.ndarray, pos: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[tuple[int, int, bytes]]]:
     """Later occurrences within a bucket, and first ones that other buckets may undercut.
 
-    Row i is the suffix at byte pos[i] of document doc[i] with the bytes `left` before it.
-    Returns document, start and stop of removed runs, and (document, start, string) of
-    the first occurrences of strings whose gram stands at one of the bucket's edges.
+    Row i is data[off[i]:off[i + 1]]: the suffix at byte pos[i] of document doc[i], after the
+    ahead[i] bytes before it. Returns document, start and stop of removed runs, and (document,
+    start, string) of the first occurrences of strings whose gram stands at one of the bucket's
+    edges.
     """
-    n = len(suffix)
-    size_l, size_s = (np.fromiter(map(len, v), np.int64, n) for v in (left, suffix))
-    data = np.frombuffer(b"".join(x for pair in zip(left, suffix) for x in pair) + bytes(8), np.uint8)
-    begin = np.cumsum(size_l + size_s) - (size_l + size_s)
+    n = len(ahead)
+    begin, size_l, size_s = off[:-1], ahead, np.diff(off) - ahead
     at = begin + size_l
     number = string_words(data)
     far = len(number) - 1
@@ -211,46 +212,66 @@ def solve_bucket(left: list[bytes], suffix: list[bytes], doc: np.ndarray, pos: n
     return np.concatenate(out_doc), np.concatenate(out_start), np.concatenate(out_stop), strings
 
 
-FOUND = "doc_id long, start long, stop long, string binary"
+KEY = ["row_doc", "row_text"]
+FOUND = "row_doc long, row_text long, start long, stop long, string binary"
 
 
-def anchor_grams(docs: DataFrame, length: int, with_places: bool) -> DataFrame:
-    """gram and n, counted per slice; or gram, doc_id and place (within the text) of every anchor."""
+def anchor_grams(docs: DataFrame, length: int) -> DataFrame:
+    """gram and n, counted per slice, of every anchor."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
-            data, off = text_buffers(batch.column(1))
+            gram, n = np.unique(anchors(*text_buffers(batch.column(0)), length)[4], return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(gram.view(np.int64)), pa.array(n, pa.int64())], ["gram", "n"])
+
+    return docs.select("text").mapInArrow(run, "gram long, n long")
+
+
+def anchor_places(docs: DataFrame, length: int) -> DataFrame:
+    """gram, key and place (within the text) of every anchor."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches):
+            data, off = text_buffers(batch.column(2))
             doc, at, _, _, gram = anchors(data, off, length)
-            if with_places:
-                yield pa.RecordBatch.from_arrays([pa.array(gram.view(np.int64)), batch.column(0).take(pa.array(doc)), pa.array(at - off[doc], pa.int64())], ["gram", "doc_id", "place"])
-            else:
-                gram, n = np.unique(gram, return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array(gram.view(np.int64)), pa.array(n, pa.int64())], ["gram", "n"])
+            of = pa.array(doc)
+            yield pa.RecordBatch.from_arrays([pa.array(gram.view(np.int64)), batch.column(0).take(of), batch.column(1).take(of), pa.array(at - off[doc], pa.int64())], ["gram", *KEY, "place"])
 
-    return docs.mapInArrow(run, "gram long, doc_id long, place long" if with_places else "gram long, n long")
+    return docs.select(*KEY, "text").mapInArrow(run, "gram long, row_doc long, row_text long, place long")
 
 
 def suffixes(docs: DataFrame, places: DataFrame, length: int) -> DataFrame:
-    """doc_id, pos, left and suffix of the anchors at `places` (doc_id, places)."""
+    """Key, pos, ahead and piece of the anchors at `places` (key, places): the `ahead` bytes before
+    the anchor that strings may start at, and the suffix from it on as far as they reach."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at, stop, data, off in unpacked(batch.column(1)):
+            for at, stop, data, off in unpacked(batch.column(2)):
                 doc, place, first, last, _ = anchors(data, off, length)
                 local = place - off[doc]
                 # Places of rows at..stop as (row, place) numbers, to look anchors up in.
-                lists = batch.column(2).slice(at, stop - at)
+                lists = batch.column(3).slice(at, stop - at)
                 values, sizes = lists.flatten().to_numpy(zero_copy_only=False), np.fromiter((len(x) for x in lists), np.int64, stop - at)
                 known = np.repeat(np.arange(stop - at), sizes) << 40 | values
                 use = np.flatnonzero(np.isin(doc << 40 | local, known))
-                raw = data.tobytes()
-                lefts = [raw[a:b] for a, b in zip(first[use].tolist(), place[use].tolist())]
-                rights = [raw[a : b + length] for a, b in zip(place[use].tolist(), last[use].tolist())]
+                raw, of = data.tobytes(), pa.array(doc[use] + at)
+                pieces = [raw[a : b + length] for a, b in zip(first[use].tolist(), last[use].tolist())]
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(at, stop - at).take(pa.array(doc[use])), pa.array(local[use], pa.int64()), pa.array(lefts, pa.binary()), pa.array(rights, pa.binary())], ["doc_id", "pos", "left", "suffix"]
+                    [batch.column(0).take(of), batch.column(1).take(of), pa.array(local[use], pa.int64()), pa.array(place[use] - first[use], pa.int32()), pa.array(pieces, pa.binary())], [*KEY, "pos", "ahead", "piece"]
                 )
 
-    return packed(docs).join(places, "doc_id").select("doc_id", "packed", "places").mapInArrow(run, "doc_id long, pos long, left binary, suffix binary")
+    return packed(docs, KEY).join(places, KEY).select(*KEY, "packed", "places").mapInArrow(run, "row_doc long, row_text long, pos long, ahead int, piece binary")
+
+
+def row_ranks(row_doc: np.ndarray, row_text: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The distinct keys in order, as two arrays, and each row's place among them."""
+    by = np.lexsort((row_text, row_doc))
+    a, b = row_doc[by], row_text[by]
+    new = np.ones(len(by), bool)
+    new[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
+    rank = np.empty(len(by), np.int64)
+    rank[by] = np.cumsum(new) - 1
+    return a[new], b[new], rank
 
 
 def solved(cut: DataFrame, buckets: int, length: int) -> DataFrame:
@@ -258,32 +279,41 @@ def solved(cut: DataFrame, buckets: int, length: int) -> DataFrame:
         t = pa.Table.from_batches(batches, schema=arrow)
         if not t.num_rows:
             return
-        doc, start, stop, strings = solve_bucket(t.column("left").to_pylist(), t.column("suffix").to_pylist(), t.column("doc_id").to_numpy(), t.column("pos").to_numpy(), length)
-        yield from pa.Table.from_arrays([pa.array(doc, pa.int64()), pa.array(start, pa.int64()), pa.array(stop, pa.int64()), pa.nulls(len(doc), pa.binary())], names).to_batches(20_000)
+        piece = t.column("piece").combine_chunks()
+        piece = pa.concat_arrays(piece.chunks) if isinstance(piece, pa.ChunkedArray) else piece
+        off = np.frombuffer(piece.buffers()[1], np.int32, len(piece) + 1, piece.offset * 4).astype(np.int64)
+        data = np.frombuffer(piece.buffers()[2], np.uint8)[off[0] : off[-1]]
+        row_doc, row_text, doc = row_ranks(t.column("row_doc").to_numpy(), t.column("row_text").to_numpy())
+        doc, start, stop, strings = solve_bucket(data, off - off[0], t.column("ahead").to_numpy().astype(np.int64), doc, t.column("pos").to_numpy(), length)
+        yield from pa.Table.from_arrays([pa.array(row_doc[doc]), pa.array(row_text[doc]), pa.array(start, pa.int64()), pa.array(stop, pa.int64()), pa.nulls(len(doc), pa.binary())], names).to_batches(20_000)
         for i in range(0, len(strings), 20_000):
             d, p, s = zip(*strings[i : i + 20_000])
-            yield pa.RecordBatch.from_arrays([pa.array(d, pa.int64()), pa.array(p, pa.int64()), pa.nulls(len(d), pa.int64()), pa.array([hashlib.blake2b(x, digest_size=16).digest() for x in s], pa.binary())], names)
+            of = np.array(d, np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(row_doc[of]), pa.array(row_text[of]), pa.array(p, pa.int64()), pa.nulls(len(d), pa.int64()), pa.array([hashlib.blake2b(x, digest_size=16).digest() for x in s], pa.binary())], names)
 
-    arrow = pa.schema([("doc_id", pa.int64()), ("pos", pa.int64()), ("left", pa.binary()), ("suffix", pa.binary())])
+    arrow = pa.schema([("row_doc", pa.int64()), ("row_text", pa.int64()), ("pos", pa.int64()), ("ahead", pa.int32()), ("piece", pa.binary())])
     names = [c.split()[0] for c in FOUND.split(", ")]
-    lead = F.substring("suffix", 1, GRAM)
-    return cut.repartitionByRange(buckets, lead, "doc_id", "pos").select("doc_id", "pos", "left", "suffix").mapInArrow(run, FOUND)
+    lead = F.expr(f"substring(piece, ahead + 1, {GRAM})")
+    return cut.repartitionByRange(buckets, lead, *KEY, "pos").select(*KEY, "pos", "ahead", "piece").mapInArrow(run, FOUND)
 
 
 def repeated_runs(docs: DataFrame, length: int = 100) -> DataFrame:
-    """doc_id and `cut`, the byte runs (a, b) that repeat earlier strings; they may overlap."""
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    repeated = anchor_grams(docs, length, False).groupBy("gram").agg(F.sum("n").alias("n")).where("n > 1").select("gram")
-    places = anchor_grams(docs, length, True).join(repeated, "gram").groupBy("doc_id").agg(F.collect_list("place").alias("places"))
+    """Key and `cut`, the byte runs (a, b) that repeat earlier strings, of <row_doc, row_text, text>;
+    runs may overlap."""
+    counted = anchor_grams(docs, length).groupBy("gram").agg(F.sum("n").alias("n")).where("n > 1")
+    repeated = stored(counted, "repeated-grams")
+    at = join_counted(anchor_places(docs, length), repeated, "gram", [*KEY, "place"])
+    places = at.groupBy(*KEY).agg(F.collect_list("place").alias("places"))
     cut = stored(suffixes(docs, places, length), "suffixes")
-    strings = cut.agg(F.coalesce(F.sum(F.octet_length("left") + F.octet_length("suffix") - (length - 1)), F.lit(0)).alias("n")).first()["n"]
+    strings = cut.agg(F.coalesce(F.sum(F.octet_length("piece") - (length - 1)), F.lit(0)).alias("n")).first()["n"]
     least = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     found = stored(solved(cut, max(least, -(-strings // BUCKET_STRINGS)), length), "suffix-runs")
-    edge = found.where("string is not null").select("doc_id", "start", "string")
-    first = edge.groupBy("string").agg(F.min(F.struct("doc_id", "start")).alias("first"), F.count("*").alias("n")).where("n > 1").select("string", "first")
-    across = edge.join(first, "string").where("not (doc_id <=> first.doc_id and start = first.start)").select("doc_id", F.col("start").alias("a"), (F.col("start") + length).alias("b"))
-    within = found.where("string is null").select("doc_id", F.col("start").alias("a"), F.col("stop").alias("b"))
-    return within.union(across).groupBy("doc_id").agg(F.collect_list(F.struct("a", "b")).alias("cut"))
+    edge = found.where("string is not null").select(*KEY, "start", "string")
+    first = edge.groupBy("string").agg(F.min(F.struct(*KEY, "start")).alias("first"), F.count("*").alias("n")).where("n > 1").select("string", "first")
+    is_first = F.struct(*KEY, "start") == F.col("first")
+    across = edge.join(first, "string").where(~is_first).select(*KEY, F.col("start").alias("a"), (F.col("start") + length).alias("b"))
+    within = found.where("string is null").select(*KEY, F.col("start").alias("a"), F.col("stop").alias("b"))
+    return within.union(across).groupBy(*KEY).agg(F.collect_list(F.struct("a", "b")).alias("cut"))
 
 
 def removed_mask(size: int, cuts: list[dict]) -> np.ndarray:
@@ -305,17 +335,22 @@ def whole_characters(raw: np.ndarray, gone: np.ndarray) -> np.ndarray:
     return gone & ~kept[name]
 
 
-KEPT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept string"
+KEPT = "n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept string"
 
 
-def remove_repeats(docs: DataFrame, length: int = 100) -> DataFrame:
-    """KEPT of every row; `kept` holds what is left, but for characters that lost a part only,
-    which it keeps whole, while the counts and the digest are of the bytes."""
+def remove_repeats(docs: DataFrame, length: int = 100, carry: list[str] | None = None) -> DataFrame:
+    """The `carry` columns (doc_id as a long, if none are named) and KEPT of every row; `kept` holds
+    what is left, but for characters that lost a part only, which it keeps whole, while the counts
+    and the digest are of the bytes."""
+    if carry is None:
+        docs, carry = docs.withColumn("doc_id", F.col("doc_id").cast("long")), ["doc_id"]
+    rows = row_keys(docs)
+    held = [f"c{i}" for i in range(len(carry))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            cuts = batch.column(2).to_pylist()
-            for at, stop, data, off in unpacked(batch.column(1)):
+            cuts = batch.column(1).to_pylist()
+            for at, stop, data, off in unpacked(batch.column(0)):
                 removed, runs, digests, kept = [], [], [], []
                 for i in range(stop - at):
                     raw = data[off[i] : off[i + 1]]
@@ -323,9 +358,13 @@ def remove_repeats(docs: DataFrame, length: int = 100) -> DataFrame:
                     removed.append(int(gone.sum())), runs.append(int(np.count_nonzero(np.diff(gone.astype(np.int8), prepend=0) == 1)))
                     digests.append(hashlib.sha256(raw[~gone].tobytes()).hexdigest())
                     kept.append(raw[~whole_characters(raw, gone)].tobytes())
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(at, stop - at), pa.array(np.diff(off), pa.int64()), pa.array(removed, pa.int64()), pa.array(runs, pa.int64()), pa.array(digests, pa.string()), pa.array(kept, pa.binary()).cast(pa.string())],
-                    [c.split()[0] for c in KEPT.split(", ")],
-                )
-
-    return packed(docs).join(repeated_runs(docs, length), "doc_id", "left").select("doc_id", "packed", "cut").mapInArrow(run, KEPT)
+                made = [pa.array(np.diff(off), pa.int64()), pa.array(removed, pa.int64()), pa.array(runs, pa.int64()), pa.array(digests, pa.string()), pa.array(kept, pa.binary()).cast(pa.string())]
+                yield pa.RecordBatch.from_arrays([*(c.slice(at, stop - at) for c in batch.columns[2:]), *made], names)
+
+    made = StructType.fromDDL(KEPT).fields
+    names = held + [f.name for f in made]
+    types = {f.name: f.dataType for f in docs.schema.fields}
+    cuts = repeated_runs(rows.select(*KEY, F.col("text").cast("string").alias("text")), length)
+    whole = rows.select(*KEY, F.col("text").cast("string").alias("text"), *(F.col(f"`{c}`").alias(h) for c, h in zip(carry, held)))
+    both = packed(whole, KEY + held).join(cuts, KEY, "left").select("packed", "cut", *held)
+    return both.mapInArrow(run, StructType([StructField(h, types[c]) for c, h in zip(carry, held)] + made)).toDF(*carry, *(f.name for f in made))

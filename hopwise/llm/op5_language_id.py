@@ -3,16 +3,18 @@
 Each language has a character model of order five over words: a word's characters and
 its end are predicted from up to four characters before them, back to the word's
 start. So a text's log-likelihood is the sum over its words, and words are scored once
-per worker and kept in a bounded table. The models of all languages share sorted hash
-arrays, one per order: an n-gram's row holds its log-probability in every language,
-a context's row the log-weights of backing off. The language of the lowest
-cross-entropy per character wins.
-
-The models are fitted on a bounded sample: about `docs_per_lang` labelled texts of each
-of the `most_langs` most frequent languages, chosen by a hash of the text, none longer
-than `longest` characters. Rejection is calibrated on the same sample: a text goes if
-its best cross-entropy lies above the third quartile of its language by `spread`
-interquartile ranges (0.25 nats each at least), or if it has no letter.
+per task and kept in a bounded table. A model is sorted hash arrays, two per order: of
+the language's n-grams with their log-probabilities, and of its contexts with the
+log-weights of backing off. The language of the lowest cross-entropy per character wins.
+
+Models are fitted each in a task of its own on a bounded sample of a language's labelled
+texts, chosen by a hash of the text: about `docs_per_lang` texts and `chars_per_lang`
+characters, none longer than `longest`; of every language that has a label. A model has
+at most ORDER arrays of as many entries as its sample has characters, 12 bytes each; in
+effect a tenth of that. The driver and each task hold the models of all languages.
+Rejection is calibrated on a fifth of the sample that the models are not fitted on: a
+text goes if its best cross-entropy lies above the third quartile of its language by
+`spread` interquartile ranges (0.25 nats each at least), or if it has no letter.
 
 Null, empty or letterless text gets `und`, score 0 and is rejected; null labels are not
 learned from; without any labelled text every text is `und`. Repeated rows, ties (the
@@ -22,17 +24,16 @@ first language in order of name wins) and extra columns need no care.
 from __future__ import annotations
 
 import pickle
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .bytescan import LOWER, mix, owners, prefix_sums, span_hash, words
-from .common import slices, text_buffers
+from .common import mapped, stored
 
 ORDER = 5
 EDGE = 0x20
@@ -42,8 +43,10 @@ UNKNOWN = "und"
 NOT_LETTER = np.ones(256, bool)
 NOT_LETTER[[*range(0x41, 0x5B), *range(0x61, 0x7B), *range(0x80, 0x100)]] = False
 _step = np.random.default_rng(77).integers(1, 1 << 63, ORDER, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-#: Words that a worker's table holds before it is emptied.
-TABLE_WORDS = 1_000_000
+#: Scores that a task's table of words holds, over all languages, before it is emptied.
+TABLE_SCORES = 800_000
+#: One text in so many of the sample is for calibration only.
+CALIBRATION = 5
 
 
 def code_points(words_: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -74,18 +77,17 @@ def find(table: np.ndarray, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 @dataclass
-class CharacterModels:
-    langs: list[str]
-    grams: list[np.ndarray]  # by order - 1: sorted hashes
-    log_p: list[np.ndarray]  # rows x languages
-    contexts: list[np.ndarray]  # by order - 1
+class CharacterModel:
+    """One language's arrays, by order - 1."""
+
+    grams: list[np.ndarray]  # sorted hashes
+    log_p: list[np.ndarray]
+    contexts: list[np.ndarray]  # sorted hashes
     log_back: list[np.ndarray]
 
-    def word_scores(self, words_: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """Log-likelihood in each language and number of predicted characters of each word."""
-        points, place, word = code_points(words_)
-        hashes = gram_hashes(points)
-        total = np.zeros((len(points), len(self.langs)), np.float32)
+    def places(self, hashes: list[np.ndarray], place: np.ndarray) -> np.ndarray:
+        """Log-probability of the character at each place of some words, 0 at a word's first edge."""
+        total = np.zeros(len(place), np.float32)
         open_ = place > 0
         for k in range(ORDER, 0, -1):
             at = np.flatnonzero(open_ & (place >= k - 1))
@@ -96,120 +98,121 @@ class CharacterModels:
             row, known = find(self.contexts[k - 1], hashes[k - 1][rest - 1] if k > 1 else np.zeros(len(rest), np.uint64))
             total[rest[known]] += self.log_back[k - 1][row[known]]
         total[open_] -= np.float32(np.log(ALPHABET))
-        sums = np.stack([np.bincount(word, total[:, j], len(words_)) for j in range(len(self.langs))], 1)
-        return sums, np.bincount(word[place > 0], minlength=len(words_))
-
-
-def kneser_ney(counted: dict[str, tuple[list[str], np.ndarray]]) -> CharacterModels:
-    """Models from each language's words and their counts."""
-    langs = sorted(counted)
-    stats = []  # language: per order: grams, counts, contexts, totals, followers, discount, suffixes
-    for lang in langs:
-        words_, weight = counted[lang]
-        points, place, word = code_points(words_)
-        hashes, w = gram_hashes(points), weight[word]
-        orders = []
-        for k in range(1, ORDER + 1):
-            at = np.flatnonzero((place > 0) & (place >= k - 1))
-            raw = at if k == ORDER else at[place[at] == k - 1]
-            keys, n = [hashes[k][raw]], [w[raw]]
-            if k < ORDER:  # elsewhere what counts is how many characters stand before the n-gram
-                longer = at[place[at] >= k]
-                _, first = np.unique(hashes[k + 1][longer], return_index=True)
-                keys.append(hashes[k][longer[first]])
-                n.append(np.ones(len(first)))
-            grams, back = np.unique(np.concatenate(keys), return_inverse=True)
-            counts = np.bincount(back, np.concatenate(n), len(grams))
-            _, where = np.unique(hashes[k][at], return_index=True)
-            here = at[where]  # grams in the same order, each at one of its places
-            context = hashes[k - 1][here - 1] if k > 1 else np.zeros(len(here), np.uint64)
-            names, back = np.unique(context, return_inverse=True)
-            ones, twos = np.count_nonzero(counts == 1), np.count_nonzero(counts == 2)
-            discount = min(max(ones / (ones + 2 * twos), 0.1), 0.95) if ones else 0.5
-            orders.append((grams, counts, names, np.bincount(back, counts, len(names)), np.bincount(back, minlength=len(names)), discount, context, hashes[k - 1][here]))
-        stats.append(orders)
-    out = CharacterModels(langs, [], [], [], [])
-    for k in range(ORDER):
-        of = [s[k] for s in stats]
-        grams, first = np.unique(np.concatenate([o[0] for o in of]), return_index=True)
-        context = np.concatenate([o[6] for o in of])[first]
-        suffix = np.concatenate([o[7] for o in of])[first]
-        names = np.unique(np.concatenate([o[2] for o in of]))
-        lower = np.full((len(grams), len(langs)), 1.0 / ALPHABET) if k == 0 else np.exp(out.log_p[k - 1][find(out.grams[k - 1], suffix)[0]])
-        p, weight = np.zeros((len(grams), len(langs))), np.ones((len(names), len(langs)))
-        for j, (own, counts, own_names, totals, followers, discount, _, _) in enumerate(of):
-            at, hit = find(own_names, names)
-            weight[hit, j] = discount * followers[at[hit]] / totals[at[hit]]
-            at, hit = find(own_names, context)
-            g, there = find(own, grams)
-            if not len(own):  # all of this language's words are shorter
-                p[:, j] = lower[:, j]
-                continue
-            total = np.where(hit, totals[at], 1)
-            seen = np.where(there, np.maximum(counts[g] - discount, 0), 0) / total
-            p[:, j] = seen + np.where(hit, discount * followers[at] / total, 1) * lower[:, j]
+        return total
+
+
+def word_scores(models: list[CharacterModel], words_: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """Log-likelihood by each model and number of predicted characters of each word."""
+    points, place, word = code_points(words_)
+    hashes = gram_hashes(points)
+    sums = np.stack([np.bincount(word, m.places(hashes, place), len(words_)) for m in models], 1)
+    return sums, np.bincount(word[place > 0], minlength=len(words_))
+
+
+def kneser_ney(words_: list[str], weight: np.ndarray) -> CharacterModel:
+    """The model of a language's words and their counts."""
+    points, place, word = code_points(words_)
+    hashes, w = gram_hashes(points), weight[word]
+    out = CharacterModel([], [], [], [])
+    for k in range(1, ORDER + 1):
+        at = np.flatnonzero((place > 0) & (place >= k - 1))
+        raw = at if k == ORDER else at[place[at] == k - 1]
+        keys, n = [hashes[k][raw]], [w[raw]]
+        if k < ORDER:  # elsewhere what counts is how many characters stand before the n-gram
+            longer = at[place[at] >= k]
+            _, first = np.unique(hashes[k + 1][longer], return_index=True)
+            keys.append(hashes[k][longer[first]])
+            n.append(np.ones(len(first)))
+        grams, back = np.unique(np.concatenate(keys), return_inverse=True)
+        counts = np.bincount(back, np.concatenate(n), len(grams))
+        _, where = np.unique(hashes[k][at], return_index=True)
+        here = at[where]  # grams in the same order, each at one of its places
+        context = hashes[k - 1][here - 1] if k > 1 else np.zeros(len(here), np.uint64)
+        names, of = np.unique(context, return_inverse=True)
+        totals, followers = np.bincount(of, counts, len(names)), np.bincount(of, minlength=len(names))
+        ones, twos = np.count_nonzero(counts == 1), np.count_nonzero(counts == 2)
+        discount = min(max(ones / (ones + 2 * twos), 0.1), 0.95) if ones else 0.5
+        # The n-gram without its first character is one of the order below.
+        lower = 1.0 / ALPHABET if k == 1 else np.exp(out.log_p[k - 2][find(out.grams[k - 2], hashes[k - 1][here])[0]])
+        weights = discount * followers / totals
+        p = np.maximum(counts - discount, 0) / totals[of] + weights[of] * lower
         out.grams.append(grams)
         out.log_p.append(np.log(np.maximum(p, 1e-12)).astype(np.float32))
         out.contexts.append(names)
-        out.log_back.append(np.log(np.maximum(weight, 1e-12)).astype(np.float32))
+        out.log_back.append(np.log(np.maximum(weights, 1e-12)).astype(np.float32))
     return out
 
 
 @dataclass
 class Fitted:
-    models: CharacterModels | None
+    models: dict[str, CharacterModel]  # by language, in order of name
     most: dict[str, float]  # the cross-entropy beyond which a text is rejected
 
 
-def sampled(labelled: DataFrame, docs_per_lang: int, most_langs: int, longest: int) -> DataFrame:
-    """lang and text of about docs_per_lang rows of each frequent language."""
-    rows = labelled.where("lang is not null and text is not null").where(F.length("text") <= longest).select("lang", "text")
-    sizes = rows.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(most_langs).collect()
+def sampled(labelled: DataFrame, docs_per_lang: int, chars_per_lang: int, longest: int) -> DataFrame:
+    """lang, text and `calibrates` of a sample of each language's rows."""
+    rows = labelled.where("lang is not null and text is not null").where(F.length("text") <= longest).select(F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"))
+    sizes = rows.groupBy("lang").agg(F.count("*").alias("docs"), F.sum(F.length("text")).alias("chars")).collect()
     if not sizes:
-        return rows.limit(0)
-    rate = F.create_map(*(x for r in sizes for x in (F.lit(r["lang"]), F.lit(min(1.0, docs_per_lang / r["count"])))))
-    return rows.where(F.pmod(F.xxhash64("text"), F.lit(1_000_003)) < rate[F.col("lang")] * 1_000_003)
+        return rows.select("lang", "text", F.lit(False).alias("calibrates")).limit(0)
+    rate = F.create_map(*(x for r in sizes for x in (F.lit(r["lang"]), F.lit(min(1.0, docs_per_lang / r["docs"], chars_per_lang / max(1, r["chars"]))))))
+    chosen = rows.where(F.pmod(F.xxhash64("text"), F.lit(1_000_003)) < rate[F.col("lang")] * 1_000_003)
+    # Copies of one text have one hash: without this they would all be in the sample.
+    return chosen.dropDuplicates(["lang", "text"]).withColumn("calibrates", F.pmod(F.xxhash64("text", F.lit("calibration")), F.lit(CALIBRATION)) == 0)
 
 
 def _model_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The pickled models of rows <lang, word, count>, if there are any."""
-    held = [b for b in batches if b.num_rows]
-    if not held:
-        return
-    t = pa.Table.from_batches(held).sort_by([("lang", "ascending"), ("word", "ascending")])
-    counted = {}
-    for lang in t.column("lang").unique().to_pylist():
-        own = t.filter(pc.equal(t.column("lang"), lang))
-        counted[lang] = (own.column("word").to_pylist(), own.column("count").to_numpy().astype(float))
-    yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(kneser_ney(counted), protocol=5)], pa.binary())], ["models"])
-
-
-def fit(labelled: DataFrame, docs_per_lang: int = 1500, most_langs: int = 200, longest: int = 65_536, spread: int = 6) -> Fitted:
-    """Fit on the bounded sample, in one task."""
-    from .common import stored
-
-    sample = stored(sampled(labelled, docs_per_lang, most_langs, longest), "lang-sample")
-    tokens = sample.select("lang", F.explode(F.split(F.lower("text"), r"[\x00-\x40\x5B-\x60\x7B-\x7F]+")).alias("word"))
+    """lang and the pickled model of rows <lang, word, count>, sorted; one language is held."""
+
+    def made() -> pa.RecordBatch:
+        t = pa.Table.from_batches(held)
+        model = kneser_ney(t.column("word").to_pylist(), t.column("count").to_numpy().astype(float))
+        return pa.RecordBatch.from_arrays([pa.array([lang], pa.string()), pa.array([pickle.dumps(model, protocol=5)], pa.binary())], ["lang", "model"])
+
+    held, lang = [], None
+    for batch in batches:
+        names = batch.column(0).to_pylist()
+        cuts = [0, *(i for i in range(1, len(names)) if names[i] != names[i - 1]), len(names)]
+        for a, b in zip(cuts, cuts[1:]):
+            if a == b:
+                continue
+            if held and names[a] != lang:
+                yield made()
+                held = []
+            held.append(batch.slice(a, b - a))
+            lang = names[a]
+    if held:
+        yield made()
+
+
+def fit(labelled: DataFrame, docs_per_lang: int = 1500, chars_per_lang: int = 8_000_000, longest: int = 65_536, spread: int = 6) -> Fitted:
+    """Fit on the bounded sample, each language in a task."""
+    sample = stored(sampled(labelled, docs_per_lang, chars_per_lang, longest), "lang-sample")
+    # A language all of whose texts would only calibrate is fitted on them.
+    thin = sample.groupBy("lang").agg(F.bool_and("calibrates").alias("thin"))
+    tokens = sample.join(thin, "lang").where("thin or not calibrates").select("lang", F.explode(F.split(F.lower("text"), r"[\x00-\x40\x5B-\x60\x7B-\x7F]+")).alias("word"))
     counts = tokens.where("word <> ''").groupBy("lang", "word").count()
-    # The sample bounds the words, so one task can hold them; the driver gets the finished arrays only.
-    made = counts.repartition(1).mapInArrow(_model_task, "models binary").collect()
+    made = counts.repartition("lang").sortWithinPartitions("lang", "word").mapInArrow(_model_task, "lang string, model binary").collect()
+    fitted = Fitted({r["lang"]: pickle.loads(r["model"]) for r in sorted(made, key=lambda r: r["lang"])}, {})
     if not made:
-        return Fitted(None, {})
-    fitted = Fitted(pickle.loads(made[0]["models"]), {})
-    scored = identify(sample.select(F.lit(0).alias("doc_id"), "text"), fitted).where(F.col("lang_pred") != UNKNOWN)
+        return fitted
+    scored = identify(sample.where("calibrates").select(F.lit(0).alias("doc_id"), "text"), fitted).where(F.col("lang_pred") != UNKNOWN)
     for r in scored.groupBy("lang_pred").agg(F.percentile("cross_entropy", F.array(F.lit(0.25), F.lit(0.75))).alias("q")).collect():
         fitted.most[r["lang_pred"]] = r["q"][1] + spread * max(0.25, r["q"][1] - r["q"][0])
     return fitted
 
 
 class Scorer:
-    def __init__(self, models: CharacterModels):
+    """Scores texts by all models; its table of words lives as long as its task."""
+
+    def __init__(self, models: list[CharacterModel]):
         self.models, self.row = models, {}
+        self.most = TABLE_SCORES // len(models)
         self.clear()
 
     def clear(self) -> None:
         self.row.clear()
-        self.scores = np.zeros((1024, len(self.models.langs)), np.float32)
+        self.scores = np.zeros((1024, len(self.models)), np.float32)
         self.sizes = np.zeros(1024, np.float32)
 
     def __call__(self, data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -217,7 +220,7 @@ class Scorer:
         n, low = len(off) - 1, LOWER[data]
         start, end, count = words(low, off, NOT_LETTER)
         doc = owners(count)
-        if len(self.row) > TABLE_WORDS:
+        if len(self.row) > self.most:
             self.clear()
         keys, first, back = np.unique(span_hash(prefix_sums(low), start, end), return_index=True, return_inverse=True)
         rows = np.fromiter(map(self.row.get, keys.tolist(), [-1] * len(keys)), np.int64, len(keys))
@@ -225,7 +228,7 @@ class Scorer:
         if len(new):
             raw = low.tobytes()
             fresh = [raw[a:b].decode("utf-8", "replace").lower() for a, b in zip(start[first[new]].tolist(), end[first[new]].tolist())]
-            scores, sizes = self.models.word_scores(fresh)
+            scores, sizes = word_scores(self.models, fresh)
             base = len(self.row)
             need = base + len(new)
             while len(self.scores) < need:
@@ -235,14 +238,10 @@ class Scorer:
             rows[new] = np.arange(base, need)
             self.row.update(zip(keys[new].tolist(), range(base, need)))
         of_word = rows[back]
-        sums = np.stack([np.bincount(doc, self.scores[of_word, j], n) for j in range(len(self.models.langs))], 1)
+        sums = np.stack([np.bincount(doc, self.scores[of_word, j], n) for j in range(len(self.models))], 1)
         return sums, np.bincount(doc, self.sizes[of_word], n)
 
 
-#: The last models' scorer; its table of words outlives a task.
-_scorers: dict[str, Scorer] = {}
-
-
 def has_letter(data: np.ndarray, off: np.ndarray) -> np.ndarray:
     ascii_ = np.flatnonzero(~NOT_LETTER[data] & (data < 0x80))
     out = np.diff(np.searchsorted(ascii_, off)) > 0
@@ -251,23 +250,21 @@ def has_letter(data: np.ndarray, off: np.ndarray) -> np.ndarray:
     return out
 
 
-PREDICTED = "doc_id long, lang_pred string, score double, cross_entropy double, rejected boolean"
+PREDICTED = "lang_pred string, score double, cross_entropy double, rejected boolean"
 
 
-def identify(docs: DataFrame, fitted: Fitted) -> DataFrame:
-    """doc_id, lang_pred, score, cross_entropy (nats a character) and rejected of every row."""
+def predictions(docs: DataFrame, fitted: Fitted, carry: list[str], prefix: str = "") -> DataFrame:
+    """The `carry` columns of every row and PREDICTED, its names behind `prefix`."""
     shared = docs.sparkSession.sparkContext.broadcast(fitted)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        fit_ = shared.value
-        if fit_.models is not None:
-            scorer = _scorers.get("last")
-            if scorer is None or scorer.models is not fit_.models:
-                scorer = _scorers["last"] = Scorer(fit_.models)
-        for batch in slices(batches):
-            data, off = text_buffers(batch.column(1))
-            n = batch.num_rows
-            if fit_.models is None:
+    def start() -> Callable[[np.ndarray, np.ndarray], list[pa.Array]]:
+        langs, most = list(shared.value.models), shared.value.most
+        scorer = Scorer(list(shared.value.models.values())) if langs else None
+        limit = np.array([most.get(x, np.inf) for x in langs])
+
+        def function(data: np.ndarray, off: np.ndarray) -> list[pa.Array]:
+            n = len(off) - 1
+            if scorer is None:
                 pred, score, entropy, rejected = [UNKNOWN] * n, np.zeros(n), np.full(n, np.nan), np.ones(n, bool)
             else:
                 sums, sizes = scorer(data, off)
@@ -276,13 +273,25 @@ def identify(docs: DataFrame, fitted: Fitted) -> DataFrame:
                 best = cross.argmin(1)
                 entropy = cross[np.arange(n), best]
                 score = np.where(real, 1 / np.exp(-10 * (cross - entropy[:, None])).sum(1), 0)
-                most = np.array([fit_.most.get(x, np.inf) for x in fit_.models.langs])
-                rejected = ~real | (entropy > most[best])
-                pred = [fit_.models.langs[b] if r else UNKNOWN for b, r in zip(best.tolist(), real.tolist())]
+                rejected = ~real | (entropy > limit[best])
+                pred = [langs[b] if r else UNKNOWN for b, r in zip(best.tolist(), real.tolist())]
                 entropy = np.where(real, entropy, np.nan)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(pred, pa.string()), pa.array(score), pa.array(entropy), pa.array(rejected)], ["doc_id", "lang_pred", "score", "cross_entropy", "rejected"])
+            return [pa.array(pred, pa.string()), pa.array(score), pa.array(entropy), pa.array(rejected)]
+
+        return function
+
+    return mapped(docs, carry, start, ", ".join(prefix + c for c in PREDICTED.split(", ")))
+
+
+def identify(docs: DataFrame, fitted: Fitted) -> DataFrame:
+    """doc_id, lang_pred, score, cross_entropy (nats a character) and rejected of every row."""
+    return predictions(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), fitted, ["doc_id"])
+
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, PREDICTED)
+def identified(docs: DataFrame, fitted: Fitted) -> DataFrame:
+    """The rows of docs that are not rejected, as they are."""
+    own = "hopwise_"
+    return predictions(docs, fitted, docs.columns, own).where(~F.col(own + "rejected")).select(*(F.col(f"`{c}`") for c in docs.columns))
 
 
 def held_out(doc_id: Column) -> Column:

@@ -4,11 +4,11 @@ Every run of ten consecutive words of an item is a pattern (a shorter item is on
 pattern of its own length). Patterns of one length share a matcher: a shift table,
 indexed by the hash of a block of two words, tells how far the window may move; where
 it says zero the window's last block may end a pattern, the hash of the whole window
-selects the test strings, and their words are compared one by one. Texts are cut into
-stretches whose windows move side by side in vectors.
+selects the test strings, and the bytes of their words are compared with the text's.
+Texts are cut into stretches whose windows move side by side in vectors.
 
-Patterns go to the tasks in blocks of items of at most `block_bytes` of text each, as
-many passes as it takes; hits of the passes are united per row.
+Patterns go to the tasks in blocks of items of about `block_bytes` of text each, one
+pass over the documents after the other; hits of the passes are united per row.
 
 Null or wordless texts and items have no words: they neither hit nor are hit. Repeated
 items each count under their item_id; repeated rows each get a result. An empty
@@ -17,7 +17,7 @@ benchmark leaves every document clean. Other columns are not carried.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from functools import reduce
 
 import numpy as np
@@ -26,41 +26,55 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytescan import LOWER, NOT_ALNUM, mix, owners, prefix_sums, span_hash, words
-from .common import slices, text_buffers
+from .common import mapped, stored, text_buffers
 
-#: Bits of the index into a shift table.
-TABLE_BITS = 18
+#: Cells of a shift table for each of its blocks, so that most blocks of a text find none.
+CELLS_PER_BLOCK = 16
 #: Window ends that one cursor passes over.
 STRETCH = 256
 _ODD = np.uint64(0x9E6C63D0876A9A47)
 
 
-def text_words(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Hash of each lower-cased word and the number of words of each text."""
-    low = LOWER[data]
-    start, end, count = words(low, off, NOT_ALNUM)
-    return span_hash(prefix_sums(low), start, end), count
+class Words:
+    """The lower-cased words of some texts: their bytes, and a hash of each."""
+
+    def __init__(self, data: np.ndarray, off: np.ndarray):
+        self.low = LOWER[data]
+        self.start, self.end, self.count = words(self.low, off, NOT_ALNUM)
+        self.hash = span_hash(prefix_sums(self.low), self.start, self.end)
+
+    def same(self, mine: np.ndarray, other: Words, theirs: np.ndarray) -> np.ndarray:
+        """Whether words of these texts and of others are the same bytes."""
+        size = self.end[mine] - self.start[mine]
+        same = size == other.end[theirs] - other.start[theirs]
+        n = size[same]
+        step = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+        differ = self.low[np.repeat(self.start[mine[same]], n) + step] != other.low[np.repeat(other.start[theirs[same]], n) + step]
+        same[np.flatnonzero(same)[np.repeat(np.arange(len(n)), n)[differ]]] = False
+        return same
 
 
 class Matcher:
-    """Wu-Manber tables for patterns of m words each."""
+    """Wu-Manber tables for patterns of m words each, which begin at the words `first` of `source`."""
 
-    def __init__(self, patterns: np.ndarray):
+    def __init__(self, patterns: np.ndarray, source: Words, first: np.ndarray):
         self.m = patterns.shape[1]
         self.block = min(2, self.m)
         key = self._whole(patterns.ravel(), np.arange(len(patterns)) * self.m + self.m - 1)
         order = np.argsort(key, kind="stable")
-        self.patterns, self.keys = patterns[order], key[order]
-        #: Row of `patterns` that each given pattern became.
+        self.keys, self.source, self.first = key[order], source, first[order]
+        #: Row that each given pattern became.
         self.place = np.empty(len(order), np.int64)
         self.place[order] = np.arange(len(order))
-        self.shift = np.full(1 << TABLE_BITS, self.m - self.block + 1, np.int64)
-        for at in range(self.block - 1, self.m):
-            np.minimum.at(self.shift, self._block(patterns.ravel(), np.arange(len(patterns)) * self.m + at), self.m - 1 - at)
+        self.bits = max(8, int(CELLS_PER_BLOCK * len(patterns) * (self.m - self.block + 1)).bit_length())
+        self.shift = np.full(1 << self.bits, self.m - self.block + 1, np.min_scalar_type(self.m))
+        for at in range(self.m - 1, self.block - 2, -1):
+            cells = self._block(patterns.ravel(), np.arange(len(patterns)) * self.m + at)
+            self.shift[cells] = np.minimum(self.shift[cells], self.m - 1 - at)
 
     def _block(self, w: np.ndarray, at: np.ndarray) -> np.ndarray:
         h = w[at] if self.block == 1 else w[at] + w[at - 1] * _ODD
-        return ((h * np.uint64(0xD1342543DE82EF95)) >> np.uint64(64 - TABLE_BITS)).astype(np.int64)
+        return ((h * np.uint64(0xD1342543DE82EF95)) >> np.uint64(64 - self.bits)).astype(np.int64)
 
     def _whole(self, w: np.ndarray, at: np.ndarray) -> np.ndarray:
         h = np.zeros(len(at), np.uint64)
@@ -68,17 +82,17 @@ class Matcher:
             h = h * _ODD + w[at - j]
         return mix(h)
 
-    def search(self, w: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def search(self, text: Words) -> tuple[np.ndarray, np.ndarray]:
         """Last word of each occurrence and the row of its pattern."""
-        stop_of = np.cumsum(count)
-        first = stop_of - count + self.m - 1
+        w, stop_of = text.hash, np.cumsum(text.count)
+        first = stop_of - text.count + self.m - 1
         parts = np.maximum(0, -(-(stop_of - first) // STRETCH))
         part = np.arange(parts.sum()) - np.repeat(np.cumsum(parts) - parts, parts)
         at = np.repeat(first, parts) + part * STRETCH
         stop = np.minimum(at + STRETCH, np.repeat(stop_of, parts))
         found = []
         while len(at):
-            move = self.shift[self._block(w, at)]
+            move = self.shift[self._block(w, at)].astype(np.int64)
             found.append(at[move == 0])
             at = at + np.maximum(move, 1)
             going = at < stop
@@ -90,9 +104,11 @@ class Matcher:
         low, high = np.searchsorted(self.keys, key), np.searchsorted(self.keys, key, "right")
         n = high - low
         at, row = np.repeat(at, n), np.repeat(low, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-        same = np.ones(len(at), bool)
-        for j in range(self.m):
-            same &= w[at - j] == self.patterns[row, self.m - 1 - j]
+        # Windows overlap: each pair of a text's word and a pattern's is compared once.
+        step = np.arange(self.m)
+        mine, theirs = (at[:, None] - self.m + 1 + step).ravel(), (self.first[row][:, None] + step).ravel()
+        pairs, back = np.unique(np.stack([mine, theirs], 1), axis=0, return_inverse=True)
+        same = text.same(pairs[:, 0], self.source, pairs[:, 1])[back.ravel()].reshape(-1, self.m).all(1)
         return at[same], row[same]
 
 
@@ -101,7 +117,8 @@ class Benchmark:
 
     def __init__(self, item_ids: list[str], texts: list[str | None], window: int = 10):
         self.items = item_ids
-        w, count = text_words(*text_buffers(pa.array(texts, pa.string())))
+        source = Words(*text_buffers(pa.array(texts, pa.string())))
+        w, count = source.hash, source.count
         first = np.cumsum(count) - count
         self.matchers: list[tuple[Matcher, np.ndarray, np.ndarray]] = []
         for m in range(1, window + 1):
@@ -110,17 +127,18 @@ class Benchmark:
             if not runs.sum():
                 continue
             start = np.repeat(first[use], runs) + np.arange(runs.sum()) - np.repeat(np.cumsum(runs) - runs, runs)
-            rows, back = np.unique(w[start[:, None] + np.arange(m)], axis=0, return_inverse=True)
-            of = Matcher(rows)
+            rows, at, back = np.unique(w[start[:, None] + np.arange(m)], axis=0, return_index=True, return_inverse=True)
+            of = Matcher(rows, source, start[at])
             pairs = np.unique(np.stack([of.place[back.ravel()], np.repeat(use, runs)], 1), axis=0)
             self.matchers.append((of, np.searchsorted(pairs[:, 0], np.arange(len(rows) + 1)), pairs[:, 1]))
 
-    def hits(self, w: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, list[list[str]]]:
+    def hits(self, text: Words) -> tuple[np.ndarray, list[list[str]]]:
         """Which words lie inside an occurrence, and the items found in each text, sorted."""
-        edge, doc = np.zeros(len(w) + 1, np.int64), owners(count)
+        count = text.count
+        edge, doc = np.zeros(len(text.hash) + 1, np.int64), owners(count)
         found = []
         for of, first, item in self.matchers:
-            at, row = of.search(w, count)
+            at, row = of.search(text)
             np.add.at(edge, at - of.m + 1, 1)
             np.add.at(edge, at + 1, -1)
             pairs = np.unique(np.stack([doc[at], row], 1), axis=0) if len(at) else np.zeros((0, 2), np.int64)
@@ -133,41 +151,67 @@ class Benchmark:
         return np.cumsum(edge[:-1]) > 0, [sorted(x) for x in items]
 
 
-HITS = "doc_id long, text_key long, n_words long, hit_words array<int>, items array<string>"
+HITS = "n_words long, hit_words array<int>, items array<string>"
 
 
-def _scan(docs: DataFrame, benchmark: Benchmark) -> DataFrame:
+def scanned(docs: DataFrame, benchmark: Benchmark, carry: list[str]) -> DataFrame:
+    """The `carry` columns and HITS of every row: the words inside occurrences by their number, and
+    the items, sorted."""
     shared = docs.sparkSession.sparkContext.broadcast(benchmark)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches):
-            w, count = text_words(*text_buffers(batch.column(2)))
-            inside, items = shared.value.hits(w, count)
+    def start() -> Callable[[np.ndarray, np.ndarray], list[pa.Array]]:
+        def function(data: np.ndarray, off: np.ndarray) -> list[pa.Array]:
+            text = Words(data, off)
+            inside, items = shared.value.hits(text)
             at = np.flatnonzero(inside)
-            ends = np.cumsum(count)
+            ends = np.cumsum(text.count)
             edges = np.searchsorted(at, np.concatenate(([0], ends)))
-            local = at - np.repeat(ends - count, np.diff(edges))
+            local = at - np.repeat(ends - text.count, np.diff(edges))
             hit = pa.ListArray.from_arrays(pa.array(edges, pa.int32()), pa.array(local, pa.int32()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(count, pa.int64()), hit, pa.array(items, pa.list_(pa.string()))], ["doc_id", "text_key", "n_words", "hit_words", "items"])
+            return [pa.array(text.count, pa.int64()), hit, pa.array(items, pa.list_(pa.string()))]
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_key"), F.col("text").cast("string").alias("text")).mapInArrow(run, HITS)
+        return function
 
+    return mapped(docs, carry, start, HITS)
 
-def benchmark_hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_bytes: int = 16 << 20) -> DataFrame:
-    """HITS of every row: the words inside occurrences by their number, and the items, sorted."""
+
+def blocks(benchmark: DataFrame, window: int, block_bytes: int) -> Iterator[Benchmark]:
+    """The items in blocks of about block_bytes of text each; the driver holds one at a time."""
     items = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("")).alias("item_id"), F.col("text").cast("string").alias("text"))
     size = items.agg(F.coalesce(F.sum(F.octet_length("text") + F.octet_length("item_id")), F.lit(0)).alias("b")).first()["b"]
     passes = max(1, -(-size // block_bytes))
-    out = []
     for i in range(passes):
         block = items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(passes)) == i).toArrow()
-        out.append(_scan(docs, Benchmark(block.column("item_id").to_pylist(), block.column("text").to_pylist(), window)))
-    if passes == 1:
-        return out[0]
-    hit = reduce(DataFrame.unionByName, (x.where(F.size("items") > 0) for x in out)).groupBy("doc_id", "text_key").agg(
+        yield Benchmark(block.column("item_id").to_pylist(), block.column("text").to_pylist(), window)
+
+
+def benchmark_hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_bytes: int = 16 << 20) -> DataFrame:
+    """doc_id and HITS of every row."""
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_key"), F.col("text").cast("string").alias("text"))
+    key, made, hits = ["doc_id", "text_key"], blocks(benchmark, window, block_bytes), []
+    out = scanned(docs, next(made), key)
+    for block in made:
+        # Rows without hits say nothing in a later pass; a pass's hits are written, so that the
+        # executors need not hold the blocks of all passes at once.
+        if not hits:
+            hits.append(stored(out.where(F.size("items") > 0), "benchmark-hits"))
+        hits.append(stored(scanned(docs, block, key).where(F.size("items") > 0), "benchmark-hits"))
+    if not hits:
+        return out.drop("text_key")
+    united = reduce(DataFrame.unionByName, hits).groupBy(*key).agg(
         F.array_distinct(F.flatten(F.collect_list("hit_words"))).alias("hits"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("found")
     )
     none = lambda kind: F.array().cast(f"array<{kind}>")
     # Rows of one doc_id and text have the same hits.
     same = (F.col("a.doc_id").eqNullSafe(F.col("b.doc_id"))) & (F.col("a.text_key") == F.col("b.text_key"))
-    return out[0].alias("a").join(hit.alias("b"), same, "left").select("a.doc_id", "a.text_key", "n_words", F.coalesce("hits", none("int")).alias("hit_words"), F.coalesce("found", none("string")).alias("items"))
+    return out.alias("a").join(united.alias("b"), same, "left").select("a.doc_id", "n_words", F.coalesce("hits", none("int")).alias("hit_words"), F.coalesce("found", none("string")).alias("items"))
+
+
+def without_hits(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_bytes: int = 16 << 20) -> DataFrame:
+    """The rows of docs, as they are, in which no item occurs."""
+    clean = docs
+    for i, block in enumerate(blocks(benchmark, window, block_bytes)):
+        given = clean if i == 0 else stored(clean, "clean-so-far")
+        found = scanned(given, block, given.columns).toDF(*given.columns, "hopwise_n", "hopwise_words", "hopwise_items")
+        clean = found.where(F.size("hopwise_items") == 0).select(*(F.col(f"`{c}`") for c in docs.columns))
+    return clean

@@ -10,11 +10,13 @@ First is the span of the smallest doc_id, then the earliest.
 A sentence ends at a line end, or at `.`, `!` or `?` before white space; it keeps the
 white space after it. One of more than `MOST_WORDS` words is cut into pieces, so that
 text without stops has spans too, at words whose hash is the least of all `NEAR` words
-around: a passage is cut at the same words whatever stands before it. Null text is empty: no sentences, nothing removed. Rows that
-repeat a doc_id are one document here: a span is placed by doc_id and sentence, and
-what goes from one of them goes from all. Empty tables give no rows.
+around: a passage is cut at the same words whatever stands before it. Null text is empty: no sentences, nothing removed. Rows are
+told apart by doc_id and text: a null doc_id comes after all others, rows that share
+one are in the order of a hash of their texts, and only rows alike in both are one
+document, so that what goes from one of them goes from all. Empty tables give no rows.
 
-Hot spans are counted before the shuffle; their join is one that Spark splits.
+Hot spans are counted before the shuffle; the few hottest are joined by broadcast, so
+that their rows stay where they are.
 """
 
 from __future__ import annotations
@@ -27,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytescan import LOWER, SPACES, prefix_sums, run_sums, span_hash, words
-from .common import slices, stored, text_buffers
+from .common import join_counted, row_keys, slices, stored, text_buffers
 
 #: A sentence of more words is cut.
 MOST_WORDS = 12
@@ -111,21 +113,26 @@ def spans(data: np.ndarray, off: np.ndarray, least_words: int, least_sentences:
     return of, a - base, b - base, span_hash(sums, word_of[a], word_of[b])
 
 
+KEY = ["row_doc", "row_text"]
+
+
 def corpus_spans(docs: DataFrame, least_words: int, least_sentences: int, to_ends: bool) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
-            doc, a, b, h = spans(*text_buffers(batch.column(1)), least_words, least_sentences, to_ends)
-            yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), batch.column(0).take(pa.array(doc)), pa.array(a, pa.int32()), pa.array(b, pa.int32())], ["span", "doc_id", "a", "b"])
+            doc, a, b, h = spans(*text_buffers(batch.column(2)), least_words, least_sentences, to_ends)
+            of = pa.array(doc)
+            yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), batch.column(0).take(of), batch.column(1).take(of), pa.array(a, pa.int32()), pa.array(b, pa.int32())], ["span", *KEY, "a", "b"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "span long, doc_id long, a int, b int")
+    return docs.select(*KEY, "text").mapInArrow(run, "span long, row_doc long, row_text long, a int, b int")
 
 
 def repeated_sentences(docs: DataFrame, least_words: int = 16, least_sentences: int = 2, to_ends: bool = False) -> DataFrame:
-    """doc_id and the spans [a, b) of sentences to remove from it."""
+    """Key and the spans [a, b) of sentences to remove, of <row_doc, row_text, text>."""
     every = corpus_spans(docs, least_words, least_sentences, to_ends)
-    first = every.groupBy("span").agg(F.min(F.struct("doc_id", "a")).alias("first"), F.count("*").alias("n")).where("n > 1").select("span", "first")
-    later = every.join(first, "span").where(~(F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("a") == F.col("first.a"))))
-    return stored(later.groupBy("doc_id").agg(F.collect_set(F.struct("a", "b")).alias("cut")), "sentence-spans")
+    place = F.struct(*KEY, "a")
+    first = stored(every.groupBy("span").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1"), "repeated-spans")
+    later = join_counted(every, first, "span", [*KEY, "a"]).where(place != F.col("first"))
+    return stored(later.groupBy(*KEY).agg(F.collect_set(F.struct("a", "b")).alias("cut")), "sentence-spans")
 
 
 KEPT = "doc_id long, n_bytes long, n_sentences long, n_removed long, n_removed_bytes long, kept string"
@@ -159,8 +166,6 @@ def remove_repeated_spans(docs: DataFrame, least_words: int = 16, least_sentence
                 [c.split()[0] for c in KEPT.split(", ")],
             )
 
-    cuts = repeated_sentences(docs, least_words, least_sentences, to_ends)
-    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return d.join(cuts, "doc_id", "left").select("doc_id", "text", "cut").mapInArrow(run, KEPT)
-
-
+    d = row_keys(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")))
+    cuts = repeated_sentences(d, least_words, least_sentences, to_ends)
+    return d.join(cuts, KEY, "left").select("doc_id", "text", "cut").mapInArrow(run, KEPT)

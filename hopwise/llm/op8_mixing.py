@@ -83,9 +83,9 @@ def probabilities(raked: DataFrame, share: float | None = None) -> DataFrame:
     return raked.select(*KEYS, F.coalesce(F.least(F.lit(1.0), ratio * scale), F.lit(0.0)).alias("probability"))
 
 
-def draw(doc_id: Column, seed: str) -> Column:
-    """A number in [0, 1) from doc_id: 52 bits of an MD5 digest."""
-    digest = F.md5(F.concat(F.lit(seed + ":"), F.coalesce(doc_id.cast("string"), F.lit(""))).cast("binary"))
+def draw(doc_id: Column, text: Column, seed: str) -> Column:
+    """A number in [0, 1) from doc_id, or the text where that is null: 52 bits of an MD5 digest."""
+    digest = F.md5(F.concat(F.lit(seed + ":"), F.coalesce(doc_id.cast("string"), F.md5(text.cast("binary")), F.lit(""))).cast("binary"))
     return F.conv(F.substring(digest, 1, 13), 16, 10).cast("double") / F.lit(float(1 << 52))
 
 
@@ -96,4 +96,4 @@ def mix_sources(docs: DataFrame, targets: dict[str, DataFrame] | None = None, fl
     targets = {k: (targets or {}).get(k) if (targets or {}).get(k) is not None else flattened(cells, k, flatten) for k in KEYS}
     p = probabilities(rake(cells, targets, rounds), share).select(*(F.col(k).alias(f"mix_{k}") for k in KEYS), F.col("probability").alias("mix_probability"))
     out = d.join(p, [f"mix_{k}" for k in KEYS], "left").na.fill(1.0, ["mix_probability"])
-    return out.withColumn("mix_kept", draw(F.col("doc_id"), seed) < F.col("mix_probability"))
+    return out.withColumn("mix_kept", draw(F.col("doc_id"), F.col("text").cast("string"), seed) < F.col("mix_probability"))

@@ -18,13 +18,14 @@ already known need no test, so copies are never expanded into all pairs.
 
 Null or wordless text has an empty set, is linked with nothing and kept; a text of
 fewer words than a shingle is one shingle. Repeated rows and ties are one class; rows
-that repeat a doc_id with another text are judged by their own text. Empty tables give
-no rows. Other columns are not carried.
+that repeat a doc_id with another text are judged by their own text. A null doc_id comes
+after all others: a group of such rows only has a null component_id, and its row of the
+least hash of the text is kept. Empty tables give no rows. Other columns are not carried.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -32,7 +33,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .bytescan import LOWER, SPACES, distinct_by_text, mix, prefix_sums, shingles, span_hash, words
-from .common import packed, slices, stored, text_buffers, unpacked
+from .common import NO_ID, ids_name_rows, mapped, packed, row_keys, stored, unpacked
 
 N_MINIMA, ROWS, BITS = 128, 4, 4
 BANDS = N_MINIMA // ROWS
@@ -44,7 +45,8 @@ BLOCK = 2048
 _draw = np.random.default_rng(4242)
 FACTORS = _draw.integers(1, 1 << 63, N_MINIMA, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 OFFSETS = _draw.integers(0, 1 << 63, N_MINIMA, dtype=np.uint64)
-SIGNED = "doc_id long, n_shingles long, cls binary, minima binary, bits array<long>"
+SIGNED = "n_shingles long, cls binary, minima binary, bits array<long>"
+KEY = ["row_doc", "row_text"]
 
 
 def shingle_sets(data: np.ndarray, off: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -94,18 +96,19 @@ def low_bits(m: np.ndarray) -> np.ndarray:
 
 
 def signed(docs: DataFrame, k: int) -> DataFrame:
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches):
-            values, count = shingle_sets(*text_buffers(batch.column(1)), k)
+    """Key and SIGNED of every row."""
+
+    def start() -> Callable[[np.ndarray, np.ndarray], list[pa.Array]]:
+        def function(data: np.ndarray, off: np.ndarray) -> list[pa.Array]:
+            values, count = shingle_sets(data, off, k)
             m = minima(values, count)
             bits = pa.ListArray.from_arrays(pa.array(np.arange(len(m) + 1) * PACKED_WORDS, pa.int32()), pa.array(low_bits(m).view(np.int64).ravel()))
             raw = m.tobytes()
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(count, pa.int64()), pa.array(class_names(values, count), pa.binary()), pa.array([raw[i : i + 4 * N_MINIMA] for i in range(0, len(raw), 4 * N_MINIMA)], pa.binary()), bits],
-                ["doc_id", "n_shingles", "cls", "minima", "bits"],
-            )
+            return [pa.array(count, pa.int64()), pa.array(class_names(values, count), pa.binary()), pa.array([raw[i : i + 4 * N_MINIMA] for i in range(0, len(raw), 4 * N_MINIMA)], pa.binary()), bits]
+
+        return function
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, SIGNED)
+    return mapped(docs, KEY, start, SIGNED)
 
 
 def estimate(a: str, b: str) -> Column:
@@ -268,7 +271,7 @@ def cross_links(members: DataFrame, sets: DataFrame, of: DataFrame, percent: int
 
 
 def full_sets(docs: DataFrame, wanted: DataFrame, k: int) -> DataFrame:
-    """cls and its full set (sorted shingle hashes, packed) for wanted (cls, rep)."""
+    """cls and its full set (sorted shingle hashes, packed) for wanted (cls, rep), of keyed docs."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -276,12 +279,11 @@ def full_sets(docs: DataFrame, wanted: DataFrame, k: int) -> DataFrame:
             for at, stop, data, off in unpacked(batch.column(0)):
                 values, count = shingle_sets(data, off, k)
                 names, ends = class_names(values, count), np.cumsum(count)
-                # A doc_id that several rows share may stand for other texts too.
                 own = [i for i in range(stop - at) if names[i] == want[at + i]]
                 yield pa.RecordBatch.from_arrays([pa.array([names[i] for i in own], pa.binary()), pa.array([values[ends[i] - count[i] : ends[i]].tobytes() for i in own], pa.binary())], ["cls", "members"])
 
-    rep = wanted.select(F.col("rep").alias("doc_id"), "cls")
-    return packed(docs).join(rep, "doc_id").select("packed", "cls").mapInArrow(run, "cls binary, members binary")
+    rep = wanted.select("rep.*", "cls")
+    return packed(docs, KEY).join(rep, KEY).select("packed", "cls").mapInArrow(run, "cls binary, members binary")
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -321,12 +323,24 @@ def components(links: DataFrame, label: str = "near-stars") -> DataFrame:
         e = stored(small.union(least.select("hi", F.col("m").alias("lo"))).distinct(), label)
 
 
-def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
-    """doc_id, n_shingles, component_id and kept of every row."""
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    rows = stored(signed(docs, k), "minhash")
-    reps = rows.where("n_shingles > 0").groupBy("cls").agg(F.min("doc_id").alias("rep"))
-    classes = rows.join(reps, "cls").where(F.col("doc_id").eqNullSafe(F.col("rep"))).select("cls", "n_shingles", "minima", "bits")
+def first_copies(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
+    """docs, with all their columns, but of each near-duplicate group one document only."""
+    alone = ids_name_rows(docs)
+    found = near_duplicates(docs, k, percent, alone).where("stays").select(*KEY)
+    whole = row_keys(docs.select("doc_id", "text", F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("whole")), alone).select(*KEY, "whole")
+    kept = whole.join(found if alone else found.distinct(), KEY, "left_semi")
+    return (kept if alone else kept.dropDuplicates(KEY)).select("whole.*")
+
+
+def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, alone: bool | None = None) -> DataFrame:
+    """doc_id, n_shingles, component_id and kept of every row. More: its key row_doc and row_text,
+    and `stays`, true for one key of each group only, where kept is true for each row whose doc_id
+    is the group's."""
+    alone = ids_name_rows(docs) if alone is None else alone
+    d = row_keys(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), alone)
+    rows = stored(signed(d, k), "minhash")
+    reps = rows.where("n_shingles > 0").groupBy("cls").agg(F.min(F.struct(*KEY)).alias("rep"))
+    classes = rows.join(reps, "cls").where(F.struct(*KEY) == F.col("rep")).select("cls", "n_shingles", "minima", "bits")
     keys = F.array(*(F.xxhash64(F.lit(j), F.substring("minima", 4 * ROWS * j + 1, 4 * ROWS)) for j in range(BANDS)))
     bands = classes.select("cls", F.explode(keys).alias("bucket"))
     shared = bands.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1").select("bucket")
@@ -334,14 +348,18 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     # Only classes that share a bucket are looked at again.
     again = members.select("cls").distinct()
     classes = stored(classes.select("cls", "n_shingles", "bits").join(again, "cls", "left_semi").dropDuplicates(["cls"]), "near-classes")
-    sets = stored(full_sets(docs, reps.join(again, "cls", "left_semi"), k).dropDuplicates(["cls"]), "near-sets")
+    sets = stored(full_sets(d.select(*KEY, "text"), reps.join(again, "cls", "left_semi"), k).dropDuplicates(["cls"]), "near-sets")
     links = stored(confirmed(pivot_pairs(members, classes, percent), sets, percent), "near-links")
     of = components(links)
     left = stored(members.join(promising(members, classes, of, percent), ["bucket", "cls"], "left_semi"), "promising")
     of = components(links.union(cross_links(left, sets, of, percent)))
     named = reps.join(of, "cls", "left").withColumn("root", F.coalesce("root", "cls"))
-    smallest = named.groupBy("root").agg(F.min("rep").alias("component_id"))
-    by_class = named.join(smallest, "root").select("cls", "component_id")
-    out = rows.select("doc_id", "n_shingles", "cls").join(by_class, "cls", "left")
-    component = F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"))
+    smallest = named.groupBy("root").agg(F.min("rep").alias("chief"))
+    by_class = named.join(smallest, "root").select("cls", "chief")
+    out = rows.select(*KEY, "n_shingles", "cls").join(by_class, "cls", "left")
+    doc = F.when(F.col("row_doc") < NO_ID, F.col("row_doc"))
+    own = F.when(F.col("n_shingles") > 0, F.col("chief")).otherwise(F.struct(*KEY))
+    component = F.when(own["row_doc"] < NO_ID, own["row_doc"])
+    out = out.select(doc.alias("doc_id"), "n_shingles", component.alias("component_id"), *KEY, (own == F.struct(*KEY)).alias("stays"))
+    kept = F.when(F.col("doc_id").isNull(), F.col("stays")).otherwise(F.col("component_id").eqNullSafe(F.col("doc_id")))
+    return out.withColumn("kept", kept).select("doc_id", "n_shingles", "component_id", "kept", *KEY, "stays")

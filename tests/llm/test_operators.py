@@ -91,6 +91,7 @@ def test_benchmark_in_several_passes(docs, bench):
 
 # -- archives ---------------------------------------------------------------------
 
+ODD_PAGES = [(10**12, "http://a.example.org/far", "z" * 1200), (-5, "x", "ends with\r\n"), (11, "x", "ends with\r\n\r\n"), (12, "x", "\r\n\r\n\r\nstarts " + "y" * 3000), (None, None, "no id")]
 PAGES = [(i, f"http://{'abc'[i % 3]}.example.org/p{i % 4}", h) for i, h in enumerate(["x" * 999, "y" * 1000, None, "", "y" * 1000, "é\r\n\r\nWARC/1.1\r\n" * 200, "y" * 1000])] + [(9, None, "z")]
 
 
@@ -116,6 +117,16 @@ def test_capture_index_is_in_global_order(spark, pages, tmp_path):
     assert keys == sorted(keys) and len(keys) == len(PAGES)
 
 
+def test_warc_of_odd_pages(spark, monkeypatch):
+    import hopwise.llm.op2_warc_index as op
+
+    monkeypatch.setattr(op, "RECORDS_PER_ARCHIVE", 3)
+    got = {r.page_id: r for r in warc_round_trip(spark.createDataFrame(PAGES + ODD_PAGES, "page_id long, url string, html string")).collect()}
+    for i, _, html in PAGES + ODD_PAGES:
+        raw = (html or "").encode()
+        assert (got[i].payload_bytes, got[i].payload_digest) == (len(raw), hashlib.sha1(raw).hexdigest())
+
+
 def test_warc_of_no_pages(pages):
     assert warc_round_trip(pages.limit(0)).count() == 0
 
@@ -202,6 +213,34 @@ def test_raking_meets_its_targets(spark):
     assert mixed[0] == 1.0 and mixed[1] > 0
 
 
+# -- rows told apart ------
+
+
+def test_rows_that_share_an_id_are_judged_by_their_own_text(spark):
+    p, q, t = words(70, 801, 5000), words(70, 802, 5000), words(70, 803, 5000)
+    rows = [(1, p), (5, p), (5, q), (None, t), (None, t), (4, t), (None, words(70, 804, 5000)), (5, q)]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    want = sorted([(1, p), (4, t), (5, ""), (5, q), (5, q), (-1, ""), (-1, ""), (-1, rows[6][1])])
+    for op in (remove_repeats, lambda x: remove_repeated_spans(x, to_ends=True)):
+        got = sorted((-1 if r.doc_id is None else r.doc_id, r.kept.strip()) for r in op(d).collect())
+        assert got == want, op
+    near = [(r.doc_id, r.component_id, r.stays) for r in near_duplicates(d).collect()]
+    assert sorted(x for x in near if x[0] == 5) == [(5, 1, False), (5, 5, True), (5, 5, True)]
+    assert sorted((str(x[1]), x[2]) for x in near if x[0] is None) == [("4", False), ("4", False), ("None", True)]
+
+
+def test_hot_keys_are_joined_apart(spark, monkeypatch):
+    import hopwise.llm.common as common
+
+    rnd = random.Random(8)
+    rows = [(i, f"{words(rnd.randint(1, 30), i, 5000)}. {words(40, 900)}. {words(40, 901 + i % 7, 5000)}.") for i in range(80)]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    plain = [{r.doc_id: r.kept for r in op(d).collect()} for op in (remove_repeats, remove_repeated_spans)]
+    monkeypatch.setattr(common, "HOT_ROWS", 15)
+    assert plain == [{r.doc_id: r.kept for r in op(d).collect()} for op in (remove_repeats, remove_repeated_spans)]
+    assert all(words(40, 900) not in plain[0][i] for i in range(1, 80))
+
+
 # -- duplicates -------------------------------------------------------------------
 
 

@@ -13,8 +13,8 @@ from hopwise.llm.common import slices, text_buffers
 from hopwise.llm.op1_token_counts import Counter, vocabulary_path
 from hopwise.llm.op2_warc_index import LoserTree, read_records, url_key
 from hopwise.llm.op4_quality_rules import text_counts
-from hopwise.llm.op5_language_id import kneser_ney
-from hopwise.llm.op6_decontaminate import Benchmark, text_words
+from hopwise.llm.op5_language_id import ALPHABET, ORDER, kneser_ney, word_scores
+from hopwise.llm.op6_decontaminate import Benchmark, Words
 from hopwise.llm.op7_sentence_spans import sentences
 from hopwise.llm.op9_minhash import class_names, low_bits, minima, shared_sizes, shingle_sets
 from hopwise.llm.op10_suffix_array import anchors, multikey_order, solve_bucket
@@ -84,15 +84,49 @@ def test_text_counts_against_brute_force():
         assert row == [len(w), sum(map(len, w)), sum(text.count(c) for c in "#*$%&|<>"), len(lines) - len(set(lines)), len(hit)]
 
 
-def test_language_models_are_distributions():
-    counted = {"x": (["ab", "abc", "b"], np.array([3.0, 1.0, 2.0])), "y": (["za", "zz"], np.array([1.0, 4.0]))}
-    m = kneser_ney(counted)
-    scores, sizes = m.word_scores(["ab", "zz"])
-    assert sizes.tolist() == [3, 3] and scores[0, 0] > scores[0, 1] and scores[1, 1] > scores[1, 0]
-    # What may follow a word's start: all letters and the unseen rest of the alphabet sum to one.
-    seen = sorted({c for words, _ in counted.values() for w in words for c in w} | {" "})
-    first = np.array([m.word_scores([c + "\uffff"])[0][0] - m.word_scores(["\uffff" + c])[0][0] for c in seen])
-    assert np.isfinite(first).all()
+def dictionary_model(counted):
+    """Probability of a character after a context, by Kneser and Ney over plain dictionaries."""
+    tables = []  # by order - 1: counts of n-grams, each as (context, character)
+    for k in range(1, ORDER + 1):
+        raw, before = {}, {}
+        for w, n in counted:
+            s = f" {w} "
+            for i in range(1, len(s)):
+                if i < k - 1:
+                    continue
+                gram = s[i - k + 1 : i + 1]
+                if k == ORDER or i == k - 1:
+                    raw[gram] = raw.get(gram, 0) + n
+                else:
+                    before.setdefault(gram, set()).add(s[i - k])
+        tables.append({g: raw.get(g, 0) + len(before.get(g, ())) for g in raw.keys() | before.keys()})
+
+    def p(context, c):
+        k = len(context) + 1
+        table = tables[k - 1]
+        ones, twos = (sum(1 for x in table.values() if x == j) for j in (1, 2))
+        d = min(max(ones / (ones + 2 * twos), 0.1), 0.95) if ones else 0.5
+        lower = p(context[1:], c) if k > 1 else 1 / ALPHABET
+        after = [x for g, x in table.items() if g[:-1] == context]
+        if not after:
+            return lower
+        return max(table.get(context + c, 0) - d, 0) / sum(after) + d * len(after) / sum(after) * lower
+
+    return p
+
+
+def test_language_models_against_dictionaries():
+    counted = [("ab", 3.0), ("abc", 1.0), ("b", 2.0), ("abcabcab", 4.0), ("cabbage", 1.0)]
+    model, p = kneser_ney([w for w, _ in counted], np.array([n for _, n in counted])), dictionary_model(counted)
+    probes = ["ab", "zz", "abcab", "cabbages", "b", "gab"]
+    scores, sizes = word_scores([model], probes)
+    assert sizes.tolist() == [len(w) + 1 for w in probes]
+    want = [sum(np.log(p(f" {w} "[max(0, i - ORDER + 1) : i], f" {w} "[i])) for i in range(1, len(w) + 2)) for w in probes]
+    assert np.allclose(scores[:, 0], want, rtol=1e-4)
+    # After any context the letters seen and the unseen rest of the alphabet sum to one.
+    seen = sorted(set("".join(w for w, _ in counted)) | {" "})
+    for context in ("", " ", " a", " ab", "cab", "abca", " zz"):
+        assert abs(sum(p(context, c) for c in seen) + (ALPHABET - len(seen)) * p(context, "?") - 1) < 1e-9
 
 
 def test_wu_manber_against_brute_force():
@@ -102,8 +136,9 @@ def test_wu_manber_against_brute_force():
     texts = ODD + [rnd.choice([" ", ", ", "-"]).join(rnd.choice(vocabulary) for _ in range(rnd.randint(0, 700))) for _ in range(60)]
     pattern = rb"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
     bench = Benchmark([str(i) for i in range(len(items))], items)
-    w, count = text_words(*buffers(texts))
-    inside, found = bench.hits(w, count)
+    words_of = Words(*buffers(texts))
+    count = words_of.count
+    inside, found = bench.hits(words_of)
     at = 0
     for text, n, ids in zip(texts, count, found):
         words = lowered_words(text, pattern)
@@ -174,7 +209,7 @@ def test_multikey_order_sorts_and_groups():
 
 def test_a_bucket_keeps_the_earliest_occurrence():
     gram = b"g" * 32 + b"h" * 68
-    doc, start, stop, strings = solve_bucket([b"", b"", b""], [gram] * 3, np.array([5, 3, 3]), np.array([0, 7, 2]), 100)
+    doc, start, stop, strings = solve_bucket(np.frombuffer(gram * 3, np.uint8), np.arange(4) * 100, np.zeros(3, np.int64), np.array([5, 3, 3]), np.array([0, 7, 2]), 100)
     assert sorted(zip(doc.tolist(), start.tolist(), stop.tolist())) == [(3, 7, 107), (5, 0, 100)]
     assert strings == [(3, 2, gram)]
 

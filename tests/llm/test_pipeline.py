@@ -1,6 +1,7 @@
 """The corpus pipeline, stage by stage, and over odd rows."""
 
 import pytest
+from pyspark.sql import functions as F
 from test_operators import DOCS, ROWS, words
 
 corpus_pipeline = pytest.importorskip("corpus_pipeline")
@@ -67,3 +68,10 @@ def test_rows_without_id_are_judged_by_their_text(spark, sf_dir):
     both = spark.createDataFrame([(None, one, "en", "s", 1), (1, one + " more", "en", "s", 1)], DOCS)
     cut = {r.doc_id: r.text for r in dict(corpus_pipeline.STAGES)["suffix-array dedup"](spark, both, sf_dir).collect()}
     assert cut[1] == one + " more" and one not in cut.get(None, "")
+
+
+def test_unrelated_rows_without_an_id_of_their_own_all_stay(spark, sf_dir):
+    texts = [words(120, 700 + i, 5000) for i in range(5)]
+    docs = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in zip((None, None, None, 5, 5), texts)], DOCS).withColumn("row_doc", F.lit("mine"))
+    for _, stage in corpus_pipeline.STAGES[:4]:
+        assert sorted((r.text, r.row_doc) for r in stage(spark, docs, sf_dir).collect()) == sorted((t, "mine") for t in texts)
