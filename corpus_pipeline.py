@@ -4,14 +4,14 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hopwise.llm.common import stored, table
-from hopwise.llm.op5_language_id import fit, held_out, identify
-from hopwise.llm.op6_decontaminate import benchmark_hits
+from hopwise.llm.op5_language_id import fit, held_out, identified
+from hopwise.llm.op6_decontaminate import without_hits
 from hopwise.llm.op8_mixing import mix_sources
-from hopwise.llm.op9_minhash import near_duplicates
+from hopwise.llm.op9_minhash import first_copies
 from hopwise.llm.op10_suffix_array import remove_repeats
 from hopwise.session import ship_package
 
@@ -19,56 +19,39 @@ from hopwise.session import ship_package
 ORACLE_SQL = None
 
 
-def row_key() -> Column:
-    """doc_id, or where it is null a number of the text, beyond all ids."""
-    own = F.xxhash64(F.col("text").cast("string")).bitwiseAND(F.lit((1 << 62) - 1)) + F.lit(1 << 62)
-    return F.coalesce(F.col("doc_id").cast("long"), own)
-
-
-def keyed(docs: DataFrame) -> DataFrame:
-    """docs as the operators take them, with the key of each row as its doc_id."""
-    return docs.withColumn("doc_id", row_key())
-
-
-def kept_rows(docs: DataFrame, verdicts: DataFrame) -> DataFrame:
-    """The rows of docs whose key, the doc_id of the verdicts, has a true `keep`."""
-    v = verdicts.where("keep").select(F.col("doc_id").alias("kept_id")).distinct()
-    return docs.join(v, row_key() == F.col("kept_id"), "left_semi")
-
-
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops the documents that language identification rejects."""
+    """Drops the documents that language identification rejects. No row moves."""
     ship_package(spark)
-    found = identify(keyed(docs), fit(docs.where(~held_out(F.col("doc_id")))))
-    return kept_rows(docs, found.select("doc_id", (~F.col("rejected")).alias("keep")))
+    return identified(docs, fit(docs.where(~held_out(F.col("doc_id")))))
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document of the smallest doc_id of each near-duplicate group."""
+    """Keeps the document of the smallest doc_id of each near-duplicate group. Rows are told apart by
+    doc_id and text: those alike in both are copies, others judged by their own text."""
     ship_package(spark)
-    found = near_duplicates(keyed(docs), k=5, percent=80)
-    # Rows that repeat the key of a group's first document count as copies of it.
-    kept = kept_rows(docs, found.select("doc_id", F.col("kept").alias("keep")))
-    return kept.withColumn("row_key", row_key()).dropDuplicates(["row_key"]).drop("row_key")
+    return first_copies(docs, k=5, percent=80)
 
 
 def substring_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Cuts repeated strings out of the texts; documents of which no word is left go."""
     ship_package(spark)
-    left = remove_repeats(keyed(docs)).select(F.col("doc_id").alias("of_id"), "n_removed", "kept")
-    joined = docs.join(left, row_key() == F.col("of_id"))
+    others = [c for c in docs.columns if c != "text"]
+    numbers = [f"c{i}" for i in range(len(others))]
+    given = docs.select(*(F.col(f"`{c}`").alias(n) for c, n in zip(others, numbers)), F.col("text").isNull().alias("none"), "text", F.col("doc_id").alias("doc_id"))
+    left = remove_repeats(given, carry=[*numbers, "none"])
     changed = F.col("n_removed") > 0
-    text = F.when(changed, F.col("kept")).otherwise(F.col("text"))
-    out = joined.where(~changed | F.col("kept").rlike(r"[^\x20\x09-\x0D]"))
-    size = F.when(changed, F.length("kept")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType)
-    return out.select(*(text.alias(c) if c == "text" else size.alias(c) if c == "n_chars" else docs[c] for c in docs.columns))
+    left = left.where(~changed | F.col("kept").rlike(r"[^\x20\x09-\x0D]"))
+    text = F.when(~F.col("none"), F.col("kept")).cast(docs.schema["text"].dataType)
+    made = {"text": text, **{c: F.col(n) for c, n in zip(others, numbers)}}
+    if "n_chars" in made:
+        made["n_chars"] = F.when(changed, F.length("kept")).otherwise(made["n_chars"]).cast(docs.schema["n_chars"].dataType)
+    return left.select(*(made[c].alias(c) for c in docs.columns))
 
 
 def benchmark_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops the documents that hold a benchmark passage."""
+    """Drops the documents that hold a benchmark passage. No row moves."""
     ship_package(spark)
-    hits = benchmark_hits(keyed(docs), table(spark, sf_dir, "benchmark"))
-    return kept_rows(docs, hits.select("doc_id", (F.size("items") == 0).alias("keep")))
+    return without_hits(docs, table(spark, sf_dir, "benchmark"))
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
