@@ -86,6 +86,12 @@ def text_buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[off[0] : off[-1]], off - off[0]
 
 
+def held_table(batches: Iterator[pa.RecordBatch]) -> pa.Table | None:
+    """A partition of bounded size as one table, in the schema it comes in; None if it is empty."""
+    held = [b for b in batches if b.num_rows]
+    return pa.Table.from_batches(held) if held else None
+
+
 def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """Cut Arrow batches so that each holds at most `most` bytes of text, or one row."""
     for batch in batches:

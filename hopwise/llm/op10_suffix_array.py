@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import StructField, StructType
 
 from .bytescan import BASE, BYTE_VALUE, mix
-from .common import join_counted, packed, row_keys, slices, stored, text_buffers, unpacked
+from .common import held_table, join_counted, packed, row_keys, slices, stored, text_buffers, unpacked
 
 GRAM = 32
 #: Strings that one bucket sorts, on average.
@@ -276,8 +276,8 @@ def row_ranks(row_doc: np.ndarray, row_text: np.ndarray) -> tuple[np.ndarray, np
 
 def solved(cut: DataFrame, buckets: int, length: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        t = pa.Table.from_batches(batches, schema=arrow)
-        if not t.num_rows:
+        t = held_table(batches)
+        if t is None:
             return
         piece = t.column("piece").combine_chunks()
         piece = pa.concat_arrays(piece.chunks) if isinstance(piece, pa.ChunkedArray) else piece
@@ -291,7 +291,6 @@ def solved(cut: DataFrame, buckets: int, length: int) -> DataFrame:
             of = np.array(d, np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(row_doc[of]), pa.array(row_text[of]), pa.array(p, pa.int64()), pa.nulls(len(d), pa.int64()), pa.array([hashlib.blake2b(x, digest_size=16).digest() for x in s], pa.binary())], names)
 
-    arrow = pa.schema([("row_doc", pa.int64()), ("row_text", pa.int64()), ("pos", pa.int64()), ("ahead", pa.int32()), ("piece", pa.binary())])
     names = [c.split()[0] for c in FOUND.split(", ")]
     lead = F.expr(f"substring(piece, ahead + 1, {GRAM})")
     return cut.repartitionByRange(buckets, lead, *KEY, "pos").select(*KEY, "pos", "ahead", "piece").mapInArrow(run, FOUND)
