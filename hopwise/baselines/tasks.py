@@ -1,4 +1,8 @@
-"""Depth-first methods, run in tasks on the graph of their query."""
+"""Depth-first methods, run in tasks on the graph of their query.
+
+Those that know no distances get the whole graph, unless reduce=True asks for the ablation
+on the reduced one; the barrier methods prune by distances themselves.
+"""
 
 from __future__ import annotations
 
@@ -14,15 +18,15 @@ def _run(edges: DataFrame, queries: DataFrame, engine: str, shards: int, static:
     return paths_of(run_engine(prepared(edges, q, reduce), q, engine, shards, static=static and reduce, **options))
 
 
-def plain_dfs_paths(edges: DataFrame, queries: DataFrame, shards: int = 1, reduce: bool = True) -> DataFrame:
+def plain_dfs_paths(edges: DataFrame, queries: DataFrame, shards: int = 1, reduce: bool = False) -> DataFrame:
     return _run(edges, queries, "plain_dfs", shards, False, reduce)
 
 
-def replay_dfs_paths(edges: DataFrame, queries: DataFrame, shards: int = 4, reduce: bool = True) -> DataFrame:
+def replay_dfs_paths(edges: DataFrame, queries: DataFrame, shards: int = 4, reduce: bool = False) -> DataFrame:
     return _run(edges, queries, "replay_dfs", shards, False, reduce)
 
 
-def verified_dfs_paths(edges: DataFrame, queries: DataFrame, check: str = "every", reduce: bool = True) -> DataFrame:
+def verified_dfs_paths(edges: DataFrame, queries: DataFrame, check: str = "every", reduce: bool = False) -> DataFrame:
     return _run(edges, queries, "verified_dfs", 1, False, reduce, check=check)
 
 

@@ -1,8 +1,9 @@
 """Distances from both ends of each query, and what of the graph they leave.
 
 Every round is one join of a frontier with the edges, written to the shared folder; all
-queries advance together. Both sides grow freely for half the hop bound only; later
-rounds stay inside the other side's ball, where every vertex that can matter lies.
+queries and both their ends advance together. Both ends grow freely for half the hop
+bound only; later rounds stay inside the other end's ball, where every vertex that can
+matter lies.
 """
 
 from __future__ import annotations
@@ -27,48 +28,45 @@ def largest_k(queries: DataFrame) -> int:
     return queries.agg(F.max("k").alias("k")).first()["k"] or 0
 
 
-def _grow(edges: DataFrame, known: DataFrame, frontier: DataFrame, rounds: range, free: Column, other: DataFrame | None, label: str) -> DataFrame:
-    """known <query_id, vid, d, k> with the vertices that rounds of growth add. Within `free`
-    hops every vertex enters, beyond only those that `other` places within k less the hops."""
-    for j in rounds:
-        reach = frontier.where(F.col("k") >= j).join(edges, F.col("vid") == F.col("src")).select("query_id", "k", F.col("dst").alias("vid"))
-        if other is None:
-            reach = reach.where(free >= j)
-        else:
-            o = other.select(F.col("query_id").alias("oq"), F.col("vid").alias("ov"), F.col("d").alias("od"))
-            reach = reach.where(free < j).join(o, (F.col("oq") == F.col("query_id")) & (F.col("ov") == F.col("vid")) & (F.col("od") <= F.col("k") - j), "left_semi")
-        new = reach.distinct().join(known.select("query_id", "vid"), ["query_id", "vid"], "left_anti")
-        frontier = stored(new.select("query_id", "vid", F.lit(j).alias("d"), "k"), label)
-        if frontier.isEmpty():
+#: Rounds between two looks whether anything is left to grow.
+LOOK_EVERY = 3
+
+
+def balls(edges: DataFrame, queries: DataFrame, whole: bool = True) -> DataFrame:
+    """<query_id, side, vid, d, k>: hops from s (side 0) forwards and to t (side 1) backwards, each
+    known within half of k and, with `whole`, beyond where the other end allows it."""
+    ks = queries.agg(F.min("k").alias("least"), F.max("k").alias("most")).first()
+    least, most = ks["least"] or 0, ks["most"] or 0
+    both = edges.select(F.lit(0).alias("at"), "src", "dst").unionByName(reverse_graph(edges).select(F.lit(1).alias("at"), "src", "dst"))
+    ends = queries.where("s <> t").select("query_id", "k", F.explode(F.array(F.struct(F.lit(0).alias("side"), F.col("s").alias("vid")), F.struct(F.lit(1).alias("side"), F.col("t").alias("vid")))).alias("end"))
+    known = front = ends.select("query_id", "end.side", "end.vid", F.lit(0).alias("d"), "k")
+    free = F.floor((F.col("k") + 1 - F.col("side")) / 2)
+    for j in range(1, (most if whole else -(-most // 2)) + 1):
+        going = front.where((F.col("k") if whole else free) >= j)
+        reached = going.join(both, (F.col("side") == F.col("at")) & (F.col("vid") == F.col("src"))).select("query_id", "side", "k", F.col("dst").alias("vid")).distinct()
+        if j > least // 2 and whole:
+            other = known.select(F.col("query_id").alias("oq"), (1 - F.col("side")).alias("os"), F.col("vid").alias("ov"), F.col("d").alias("od"))
+            reached = reached.join(other, (F.col("oq") == F.col("query_id")) & (F.col("os") == F.col("side")) & (F.col("ov") == F.col("vid")), "left")
+            reached = reached.where((free >= j) | (F.col("od") <= F.col("k") - j))
+        new = reached.select("query_id", "side", "vid", "k").join(known.select("query_id", "side", "vid"), ["query_id", "side", "vid"], "left_anti")
+        front = stored(new.select("query_id", "side", "vid", F.lit(j).alias("d"), "k"), "balls")
+        known = known.unionByName(front)
+        if j % LOOK_EVERY == 0 and front.isEmpty():
             break
-        known = known.unionByName(frontier)
     return known
 
 
 def two_balls(edges: DataFrame, queries: DataFrame, whole: bool = True) -> tuple[DataFrame, DataFrame]:
     """<query_id, vid, d, k> from s forwards and to t backwards; whole=False: free halves only."""
-    k = largest_k(queries)
-    back = reverse_graph(edges)
-    half, rest = F.ceil(F.col("k") / 2), F.floor(F.col("k") / 2)
-    at = lambda c: queries.where("s <> t").select("query_id", F.col(c).alias("vid"), F.lit(0).alias("d"), "k")
-    ds = _grow(edges, at("s"), at("s"), range(1, -(-k // 2) + 1), half, None, "ball-s")
-    dt = _grow(back, at("t"), at("t"), range(1, k // 2 + 1), rest, None, "ball-t")
-    if not whole:
-        return ds, dt
-    # Queries of different k leave the free phase in different rounds.
-    least = queries.agg(F.min("k").alias("k")).first()["k"] or 0
-    out = []
-    for e, known, free, first, other in ((edges, ds, half, -(-least // 2) + 1, dt), (back, dt, rest, least // 2 + 1, ds)):
-        for j in range(first, k + 1):
-            known = _grow(e, known, known.where(F.col("d") == j - 1), range(j, j + 1), free, other, "ball-rest")
-        out.append(known)
-    return out[0], out[1]
+    known = balls(edges, queries, whole)
+    ds, dt = (known.where(F.col("side") == i).drop("side") for i in (0, 1))
+    return ds, dt
 
 
 def distances(edges: DataFrame, queries: DataFrame) -> DataFrame:
     """<query_id, vid, ds, dt> of the vertices on walks of at most k hops from s to t."""
-    ds, dt = two_balls(edges, queries)
-    both = ds.select("query_id", "vid", F.col("d").alias("ds"), "k").join(dt.select("query_id", "vid", F.col("d").alias("dt")), ["query_id", "vid"])
+    d = lambda side: F.min(F.when(F.col("side") == side, F.col("d")))
+    both = balls(edges, queries).groupBy("query_id", "vid", "k").agg(d(0).alias("ds"), d(1).alias("dt"))
     return both.where(F.col("ds") + F.col("dt") <= F.col("k")).select("query_id", "vid", "ds", "dt")
 
 
@@ -77,23 +75,39 @@ def static_floors(edges: DataFrame, queries: DataFrame) -> DataFrame:
     return distances(edges, queries).select("query_id", "vid", F.col("dt").alias("floor"))
 
 
-def reduce_graph(edges: DataFrame, queries: DataFrame) -> DataFrame:
+def reduce_graph(edges: DataFrame, queries: DataFrame, known: DataFrame | None = None) -> DataFrame:
     """<query_id, src, dst, dt>: the edges that a walk of at most k hops can use, without those into
-    s and out of t, and the head's hops to t."""
-    d = stored(distances(edges, queries), "distances")
+    s and out of t, and the head's hops to t. `known`: the queries' distances(), if made already."""
+    return useful_edges(edges, queries, stored(distances(edges, queries), "distances") if known is None else known).select("query_id", "src", "dst", "dt")
+
+
+def useful_edges(edges: DataFrame, queries: DataFrame, d: DataFrame) -> DataFrame:
+    """<query_id, src, dst, src_ds, src_dt, ds, dt>: the edges of reduce_graph(), both ends' distances."""
     q = queries.select("query_id", "s", "t", "k")
-    u = d.select("query_id", F.col("vid").alias("src"), "ds")
-    v = d.select("query_id", F.col("vid").alias("dst"), "dt")
-    near = u.join(edges, "src").join(v, ["query_id", "dst"]).join(q, "query_id")
-    use = (F.col("ds") + 1 + F.col("dt") <= F.col("k")) & (F.col("dst") != F.col("s")) & (F.col("src") != F.col("t"))
-    return near.where(use).select("query_id", "src", "dst", "dt")
+    u = d.join(q, "query_id").where("vid <> t").select("query_id", "s", "k", F.col("vid").alias("src"), F.col("ds").alias("src_ds"), F.col("dt").alias("src_dt"))
+    v = d.select("query_id", F.col("vid").alias("dst"), "ds", "dt")
+    near = u.join(edges, "src").where("dst <> s").join(v, ["query_id", "dst"])
+    return near.where("src_ds + 1 + dt <= k").select("query_id", "src", "dst", "src_ds", "src_dt", "ds", "dt")
+
+
+#: Queries that whole_graph() takes.
+MOST_WHOLE = 1_000
 
 
 def whole_graph(edges: DataFrame, queries: DataFrame) -> DataFrame:
-    """As reduce_graph(), but every edge for every query and no distance: for ablations."""
-    q = queries.where("s <> t").select("query_id")
-    # A stated query set against all edges.
-    return edges.join(F.broadcast(q), F.lit(True)).select("query_id", "src", "dst", F.lit(0).alias("dt"))
+    """As reduce_graph(), but every edge for every query and no distance: for ablations and for methods
+    that know no reduction, on few queries."""
+    q = [r["query_id"] for r in queries.where("s <> t").select("query_id").limit(MOST_WHOLE + 1).collect()]
+    if len(q) > MOST_WHOLE:
+        raise ValueError(f"the whole graph goes to each of {MOST_WHOLE} queries at most")
+    ids = F.array(*(F.lit(i).cast("bigint") for i in q)) if q else F.array().cast("array<bigint>")
+    return edges.select(F.explode(ids).alias("query_id"), "src", "dst", F.lit(0).alias("dt"))
+
+
+def midpoints_of(known: DataFrame, queries: DataFrame) -> DataFrame:
+    """midpoints() by the distances() that are made already: no midpoint lies on longer walks."""
+    near = known.join(queries.select("query_id", "k"), "query_id")
+    return near.where((F.col("ds") <= F.ceil(F.col("k") / 2)) & (F.col("dt") <= F.floor(F.col("k") / 2))).select("query_id", "vid", "ds", "dt")
 
 
 def midpoints(edges: DataFrame, queries: DataFrame) -> DataFrame:

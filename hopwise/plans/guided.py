@@ -7,7 +7,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.paths import halves_disjoint, join_halves
-from ..operators.bounds import checked_queries, midpoints, reduce_graph, whole_graph
+from ..operators.bounds import checked_queries, distances, midpoints_of, reduce_graph, useful_edges, whole_graph
 from ..operators.graph import reverse_graph
 from ..storage import stored
 from .resident import counts_of, paths_of, run_engine
@@ -23,8 +23,8 @@ def effective(queries: DataFrame, bound: str = "hops") -> DataFrame:
     return q
 
 
-def prepared(edges: DataFrame, queries: DataFrame, reduce: bool) -> DataFrame:
-    return stored(reduce_graph(edges, queries), "reduced") if reduce else whole_graph(edges, queries)
+def prepared(edges: DataFrame, queries: DataFrame, reduce: bool, known: DataFrame | None = None) -> DataFrame:
+    return stored(reduce_graph(edges, queries, known), "reduced") if reduce else whole_graph(edges, queries)
 
 
 def seed_shards(edges: DataFrame, queries: DataFrame, shards: int) -> DataFrame:
@@ -41,18 +41,21 @@ def init_tree(seeds: DataFrame) -> DataFrame:
     return seeds.groupBy("query_id", "shard").agg(F.count("*").alias("live_kids"))
 
 
-def guided_rows(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int = 4, bound: str = "hops", reduce: bool = True, relax: bool = True, reduced: DataFrame | None = None) -> DataFrame:
+def guided_rows(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int | None = None, bound: str = "hops", reduce: bool = True, relax: bool = True, reduced: DataFrame | None = None) -> DataFrame:
     q = effective(queries, bound)
     return run_engine(prepared(edges, q, reduce) if reduced is None else reduced, q, "guided", shards, static=reduce, width=width, relax=relax)
 
 
-def guided_paths(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int = 4, mode: str = "resident", bound: str = "hops", reduce: bool = True, relax: bool = True, rebalance: bool | str = False, reduced: DataFrame | None = None, **more) -> DataFrame:
+def guided_paths(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int | None = None, mode: str = "resident", bound: str = "hops", reduce: bool = True, relax: bool = True, rebalance: bool | str = False, reduced: DataFrame | None = None, **more) -> DataFrame:
     """<query_id, hops, path> of all simple paths of at most k hops, by guided search.
 
     mode: "resident" (a task holds its query's reduced graph), "paged" (neighbour lists are
     fetched round by round), "sql" (the tree is a table); rebalance: time slices with hand-over.
+    `shards`: trees that a query's first hops are dealt to, by default as many as fill the cores.
     `reduced`: the queries' reduced graph, where it is made already (resident and paged mode).
     """
+    if rebalance or mode != "resident":
+        shards = shards or 4
     if rebalance:
         from .rebalance import rebalanced_paths
 
@@ -79,21 +82,28 @@ def direct_edges(edges: DataFrame, queries: DataFrame) -> DataFrame:
     return q.join(edges, (q["s"] == edges["src"]) & (q["t"] == edges["dst"])).select("query_id", F.lit(1).alias("hops"), F.array("s", "t").alias("path"))
 
 
-def half_paths(edges: DataFrame, queries: DataFrame, side: str, width: int | None = 10_000, shards: int = 4, reduced: DataFrame | None = None, mids: DataFrame | None = None) -> DataFrame:
+def half_edges(useful: DataFrame, queries: DataFrame, side: str) -> DataFrame:
+    """<query_id, src, dst, dt> of the half towards the midpoints, reversed for side="right"; dt is a
+    floor of the hops to the nearest midpoint, since every midpoint is near the other end."""
+    left, right = F.ceil(F.col("k") / 2).cast("int"), F.floor(F.col("k") / 2).cast("int")
+    e = useful.join(queries.select("query_id", "s", "t", "k"), "query_id")
+    if side == "left":
+        return e.where((F.col("dst") != F.col("t")) & (F.col("src_ds") < left)).select("query_id", "src", "dst", F.greatest(F.lit(0), F.col("dt") - right).alias("dt"))
+    back = e.where((F.col("src") != F.col("s")) & (F.col("dt") < right))
+    return back.select("query_id", F.col("dst").alias("src"), F.col("src").alias("dst"), F.greatest(F.lit(0), F.col("src_ds") - left).alias("dt"))
+
+
+def half_paths(edges: DataFrame, queries: DataFrame, side: str, width: int | None = 10_000, shards: int | None = None, known: DataFrame | None = None) -> DataFrame:
     """<query_id, hops, path> from s (side="left", ceil(k/2) hops) or, on the reverse graph, from t
     (side="right", floor(k/2) hops) to every midpoint, through midpoints but never through the
     other end."""
     q = checked_queries(queries)
-    r = prepared(edges, q, True) if reduced is None else reduced
-    m = midpoints(edges, q) if mids is None else mids
-    ends = q.select("query_id", "s", "t")
-    m = m.join(ends, "query_id").where("vid <> s and vid <> t").select("query_id", "vid")
-    r = r.join(ends, "query_id")
-    if side == "left":
-        return paths_of(run_engine(r.where("dst <> t").select("query_id", "src", "dst", F.lit(0).alias("dt")), q.withColumn("k", F.ceil(F.col("k") / 2).cast("int")), "guided", shards, False, m, width=width, through=True))
-    back = r.where("src <> s").select("query_id", F.col("dst").alias("src"), F.col("src").alias("dst"), F.lit(0).alias("dt"))
-    turned = q.select("query_id", F.col("t").alias("s"), F.col("s").alias("t"), F.floor(F.col("k") / 2).cast("int").alias("k")).where("k >= 1")
-    return paths_of(run_engine(back, turned, "guided", shards, False, m, width=width, through=True))
+    d = stored(distances(edges, q), "distances") if known is None else known
+    m = midpoints_of(d, q).join(q.select("query_id", "s", "t"), "query_id").where("vid <> s and vid <> t").select("query_id", "vid")
+    turned = q.withColumn("k", F.ceil(F.col("k") / 2).cast("int"))
+    if side == "right":
+        turned = q.select("query_id", F.col("t").alias("s"), F.col("s").alias("t"), F.floor(F.col("k") / 2).cast("int").alias("k")).where("k >= 1")
+    return paths_of(run_engine(half_edges(useful_edges(edges, q, d), q, side), turned, "guided", shards, True, m, width=width, through=True))
 
 
 def stitch(left: DataFrame, right: DataFrame) -> DataFrame:
@@ -106,12 +116,12 @@ def stitch(left: DataFrame, right: DataFrame) -> DataFrame:
     return both.select("query_id", (F.col("l_hops") + F.col("r_hops")).alias("hops"), join_halves(F.col("l"), F.col("r")).alias("path"))
 
 
-def two_sided_paths(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int = 4, bound: str = "hops", reduced: DataFrame | None = None) -> DataFrame:
-    """All simple paths of at most k hops, by halves that meet at midpoints."""
+def two_sided_paths(edges: DataFrame, queries: DataFrame, width: int | None = 10_000, shards: int | None = None, bound: str = "hops", known: DataFrame | None = None) -> DataFrame:
+    """All simple paths of at most k hops, by halves that meet at midpoints. `known`: the queries'
+    distances(), if made already."""
     q = effective(queries, bound)
-    r = prepared(edges, q, True) if reduced is None else reduced
-    m = stored(midpoints(edges, q), "midpoints")
-    halves = [half_paths(edges, q, side, width, shards, r, m) for side in ("left", "right")]
+    d = stored(distances(edges, q), "distances") if known is None else known
+    halves = [half_paths(edges, q, side, width, shards, d) for side in ("left", "right")]
     return direct_edges(edges, q).unionByName(stitch(*halves))
 
 
@@ -133,12 +143,14 @@ def enumerate_paths(edges: DataFrame, queries: DataFrame, method: str = "auto",
             # Options of guided search that say how to run it.
             return guided_paths(edges, queries, **options)
         q = effective(queries, options.get("bound", "hops"))
-        reduced = prepared(edges, q, True)
+        known = stored(distances(edges, q), "distances")
+        reduced = prepared(edges, q, True, known)
         choice = choose(reduced, q, task_bytes)
-        options = {"width": choice.width, "reduced": reduced} | options
+        options = {"width": choice.width} | options
         if choice.mode == "paged":
-            return guided_paths(edges, queries, mode="paged", **options)
+            return guided_paths(edges, queries, mode="paged", reduced=reduced, **options)
         method = choice.method
+        options |= {"known": known} if method == "two_sided" else {"reduced": reduced}
     methods = {"guided": guided_paths, "two_sided": two_sided_paths} | baselines.methods()
     return methods[method](edges, queries, **options)
 

@@ -69,9 +69,18 @@ def adjacency_of(t: pa.Table) -> tuple[dict[int, list[int]], dict[int, int]]:
     return adj, dict(zip(heads, dt.tolist()))
 
 
-def run_engine(reduced: DataFrame, queries: DataFrame, engine: str, shards: int = 1, static: bool = True, targets: DataFrame | None = None, **options) -> DataFrame:
-    """ROWS of an engine over <query_id, src, dst, dt>; `targets` <query_id, vid> replaces t."""
+#: Tasks that the (query, shard) pairs of a batch are dealt to, at most.
+MOST_TASKS = 20_000
+#: Shards of a query, where their number is not given.
+MOST_SHARDS = 16
+
+
+def run_engine(reduced: DataFrame, queries: DataFrame, engine: str, shards: int | None = 1, static: bool = True, targets: DataFrame | None = None, **options) -> DataFrame:
+    """ROWS of an engine over <query_id, src, dst, dt>; `targets` <query_id, vid> replaces t.
+    shards=None: as many as fill the cores."""
     q = queries.select("query_id", "s", "t", "k")
+    n = max(1, q.count())
+    shards = shards or min(MOST_SHARDS, max(1, -(-q.sparkSession.sparkContext.defaultParallelism // n)))
     work = reduced.join(q, "query_id").withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
     cols = ["query_id", "shard", "s", "t", "k", "src", "dst", "dt"]
     if targets is not None:
@@ -106,7 +115,8 @@ def run_engine(reduced: DataFrame, queries: DataFrame, engine: str, shards: int
             if job.counts:
                 yield count_batch(query, shard, job.counts)
 
-    dealt = work.select(*cols).repartition("query_id", "shard").sortWithinPartitions("query_id", "shard", "src", "dst")
+    # A number of its own: by their bytes these partitions look small, but a task's work is its search.
+    dealt = work.select(*cols).repartition(min(MOST_TASKS, 2 * n * shards), "query_id", "shard").sortWithinPartitions("query_id", "shard", "src", "dst")
     return dealt.mapInArrow(run, ROWS)
 
 
