@@ -7,7 +7,7 @@ import time
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -22,21 +22,24 @@ class Outcome:
 
 
 def timed(spark: SparkSession, method: str, make: Callable[[], DataFrame], limit: float = 10_000.0) -> Outcome:
-    """Run to a sink that keeps nothing; cancel the job group after `limit` seconds."""
+    """Run to a sink that keeps nothing; cancel the job group after `limit` seconds, again and again,
+    since a method of several jobs may be between two of them."""
     group = f"timed-{method}-{time.time_ns()}"
     spark.sparkContext.setJobGroup(group, method, interruptOnCancel=True)
-    late = threading.Event()
+    late, done = threading.Event(), threading.Event()
 
     def stop() -> None:
-        late.set()
-        spark.sparkContext.cancelJobGroup(group)
-
-    timer = threading.Timer(limit, stop)
-    timer.start()
-    began = time.perf_counter()
+        done.wait(limit)
+        while not done.is_set():
+            late.set()
+            spark.sparkContext.cancelJobGroup(group)
+            done.wait(1)
+
+    threading.Thread(target=stop, daemon=True).start()
+    began, seen = time.perf_counter(), Observation()
     try:
-        rows = make().count()
-        return Outcome(method, "ok", time.perf_counter() - began, rows)
+        make().observe(seen, F.count(F.lit(1)).alias("rows")).write.format("noop").mode("overwrite").save()
+        return Outcome(method, "ok", time.perf_counter() - began, seen.get["rows"])
     except Exception as e:
         if late.is_set():
             return Outcome(method, "timeout", limit, None)
@@ -44,7 +47,7 @@ def timed(spark: SparkSession, method: str, make: Callable[[], DataFrame], limit
             return Outcome(method, "oom", time.perf_counter() - began, None)
         raise
     finally:
-        timer.cancel()
+        done.set()
         spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
 
 
@@ -76,17 +79,36 @@ def balance_gap(probes: DataFrame) -> DataFrame:
 
 
 def comm_report(counts: DataFrame) -> DataFrame:
-    """Fetched neighbour lists and rounds that the cache served, per query (paged runs)."""
-    c = counts.where("counter in ('lists_fetched', 'rounds_from_cache')")
-    return c.groupBy("query_id").pivot("counter", ["lists_fetched", "rounds_from_cache"]).agg(F.sum("value"))
+    """<query_id, lists_fetched, lists_cached, hit_rate> of paged runs: neighbour lists that were sent
+    to a tree, and reads that its cache served."""
+    c = counts.groupBy("query_id").agg(*(F.sum(F.when(F.col("counter") == n, F.col("value"))).alias(n) for n in ("lists_fetched", "lists_cached")))
+    return c.withColumn("hit_rate", F.round(F.col("lists_cached") / (F.col("lists_cached") + F.col("lists_fetched")), 4))
+
+
+def overhead_share(counts: DataFrame) -> DataFrame:
+    """<busy_s, moving_s, share>: of the time in which shards search, unpack and hand over, the share
+    that is not search."""
+    t = counts.agg(*(F.coalesce(F.sum(F.when(F.col("counter") == n, F.col("value"))), F.lit(0)).alias(n) for n in ("busy_us", "moving_us")))
+    return t.select((F.col("busy_us") / 1e6).alias("busy_s"), (F.col("moving_us") / 1e6).alias("moving_s"), F.round(F.col("moving_us") / F.greatest(F.col("busy_us"), F.lit(1)), 4).alias("share"))
 
 
-def bound_check(counts: DataFrame, k: int, width: int, vertices: int, edges: int, d_max: int) -> DataFrame:
+def bound_check(counts: DataFrame, k: int, width: int, vertices: int, d_max: int) -> DataFrame:
     """Per query the observed peak and probes beside their bounds: k V + k^2 width + k width nodes of
-    memory, k V results d_max steps."""
+    memory, k V d_max steps for each result (one at least)."""
     c = counts.groupBy("query_id").pivot("counter", ["peak_nodes", "probes", "paths"]).agg(F.sum("value"))
     memory, steps = k * vertices + k * k * width + k * width, F.lit(k * vertices * d_max) * F.greatest(F.col("paths"), F.lit(1))
-    return c.select("query_id", "peak_nodes", F.lit(memory).cast("bigint").alias("memory_bound"), (F.col("peak_nodes") <= memory).alias("within_memory"), "probes", (F.col("probes") <= steps).alias("within_steps"))
+    return c.select("query_id", "paths", "peak_nodes", F.lit(memory).cast("bigint").alias("memory_bound"), (F.col("peak_nodes") <= memory).alias("within_memory"), "probes", (F.col("probes") <= steps).alias("within_steps"))
+
+
+def half_bound_check(left: DataFrame, right: DataFrame, results: DataFrame, k: int, vertices: int, d_max: int) -> DataFrame:
+    """<query_id, lefts, rights, paths, within_steps> of two-sided search: halves' counters and results
+    <query_id, n> against k V d_max steps for each half path, and one for each result."""
+    pick = lambda c, n, name: c.where(F.col("counter") == n).groupBy("query_id").agg(F.sum("value").alias(name))
+    t = results.select("query_id", F.col("n").alias("paths"))
+    for c, side in ((left, "left"), (right, "right")):
+        t = t.join(pick(c, "paths", f"{side}s"), "query_id", "left").join(pick(c, "probes", f"{side}_probes"), "query_id", "left")
+    t = t.na.fill(0)
+    return t.select("query_id", "lefts", "rights", "paths", (F.col("left_probes") + F.col("right_probes") <= F.lit(k * vertices * d_max) * (F.col("lefts") + F.col("rights")) + F.col("paths")).alias("within_steps"))
 
 
 def suggest_width(memory_bytes: float, graph_bytes: float, k: int, alpha: float, beta: float = 1.0, gamma: float = 0.0) -> int:

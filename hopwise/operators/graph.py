@@ -6,6 +6,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..functions.paths import md5_mod
+
 
 def clean_edges(df: DataFrame, src: str = "src", dst: str = "dst") -> DataFrame:
     """Distinct loop-free pairs of ids; rows with a null end are left out."""
@@ -69,23 +71,33 @@ def top_hubs(edges: DataFrame, n: int) -> DataFrame:
 def partition_of(scheme: str, parts: int) -> Column:
     """Where an edge is kept: by its source, by both ends on a square grid, or by source range blocks."""
     if scheme == "hash":
-        return F.pmod(F.crc32(F.col("src").cast("string").cast("binary")), F.lit(parts)).cast("int")
+        return md5_mod(F.col("src").cast("string"), parts).cast("int")
     if scheme == "edge2d":
         side = max(1, int(parts**0.5))
-        end = lambda c: F.pmod(F.crc32(F.col(c).cast("string").cast("binary")), F.lit(side))
+        end = lambda c: md5_mod(F.col(c).cast("string"), side)
         return (end("src") * side + end("dst")).cast("int")
     raise ValueError(f"no expression for scheme {scheme!r}")
 
 
+def with_part(edges: DataFrame, scheme: str, parts: int, hub: int = 100) -> DataFrame:
+    """edges with their `part`. "hybrid": by the source, but the edges of a source of more than `hub`
+    out-edges by their heads, so that no part holds a hub's whole list."""
+    if scheme != "hybrid":
+        return edges.withColumn("part", partition_of(scheme, parts))
+    hubs = edges.groupBy("src").agg(F.count("*").alias("n")).where(F.col("n") > hub).select("src", F.lit(True).alias("is_hub"))
+    end = F.when(F.col("is_hub"), F.col("dst")).otherwise(F.col("src"))
+    return edges.join(hubs, "src", "left").select(*edges.columns, md5_mod(end.cast("string"), parts).cast("int").alias("part"))
+
+
 def partition_graph(edges: DataFrame, scheme: str = "hash", parts: int = 64) -> DataFrame:
     """edges dealt out by a scheme; the search methods give the same results under each."""
     if scheme == "range":
         return edges.repartitionByRange(parts, "src")
-    return edges.withColumn("part", partition_of(scheme, parts)).repartition(parts, "part")
+    return with_part(edges, scheme, parts).repartition(parts, "part")
 
 
-def partition_sizes(edges: DataFrame, scheme: str = "hash", parts: int = 64) -> DataFrame:
-    return edges.groupBy(partition_of(scheme, parts).alias("part")).agg(F.count("*").alias("edges"))
+def partition_sizes(edges: DataFrame, scheme: str = "hash", parts: int = 64, hub: int = 100) -> DataFrame:
+    return with_part(edges, scheme, parts, hub).groupBy("part").agg(F.count("*").alias("edges"))
 
 
 def neighbours_lateral(queries: DataFrame, edges: DataFrame, m: int) -> DataFrame:

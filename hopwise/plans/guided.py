@@ -93,8 +93,8 @@ def half_edges(useful: DataFrame, queries: DataFrame, side: str) -> DataFrame:
     return back.select("query_id", F.col("dst").alias("src"), F.col("src").alias("dst"), F.greatest(F.lit(0), F.col("src_ds") - left).alias("dt"))
 
 
-def half_paths(edges: DataFrame, queries: DataFrame, side: str, width: int | None = 10_000, shards: int | None = None, known: DataFrame | None = None) -> DataFrame:
-    """<query_id, hops, path> from s (side="left", ceil(k/2) hops) or, on the reverse graph, from t
+def half_rows(edges: DataFrame, queries: DataFrame, side: str, width: int | None = 10_000, shards: int | None = None, known: DataFrame | None = None) -> DataFrame:
+    """ROWS of one half: from s (side="left", ceil(k/2) hops) or, on the reverse graph, from t
     (side="right", floor(k/2) hops) to every midpoint, through midpoints but never through the
     other end."""
     q = checked_queries(queries)
@@ -103,7 +103,17 @@ def half_paths(edges: DataFrame, queries: DataFrame, side: str, width: int | Non
     turned = q.withColumn("k", F.ceil(F.col("k") / 2).cast("int"))
     if side == "right":
         turned = q.select("query_id", F.col("t").alias("s"), F.col("s").alias("t"), F.floor(F.col("k") / 2).cast("int").alias("k")).where("k >= 1")
-    return paths_of(run_engine(half_edges(useful_edges(edges, q, d), q, side), turned, "guided", shards, True, m, width=width, through=True))
+    return run_engine(half_edges(useful_edges(edges, q, d), q, side), turned, "guided", shards, True, m, width=width, through=True)
+
+
+def half_paths(edges: DataFrame, queries: DataFrame, side: str, width: int | None = 10_000, shards: int | None = None, known: DataFrame | None = None) -> DataFrame:
+    """<query_id, hops, path> of one half."""
+    return paths_of(half_rows(edges, queries, side, width, shards, known))
+
+
+def half_counts(edges: DataFrame, queries: DataFrame, side: str, known: DataFrame | None = None, width: int | None = 10_000) -> DataFrame:
+    """<query_id, shard, counter, value> of one half, in one shard."""
+    return counts_of(half_rows(edges, queries, side, width, 1, known))
 
 
 def stitch(left: DataFrame, right: DataFrame) -> DataFrame:

@@ -41,6 +41,18 @@ class ListCache:
             self.size -= len(self.lists.pop(old.pop()))
 
 
+class _Read(dict):
+    """Neighbour lists that count the reads of those which were not fetched in this round."""
+
+    def __init__(self, lists: dict[int, list], fresh: dict[int, list]):
+        super().__init__(lists)
+        self.fresh, self.cached = fresh, 0
+
+    def __getitem__(self, v: int) -> list:
+        self.cached += v not in self.fresh
+        return super().__getitem__(v)
+
+
 def _round(state: DataFrame, reduced: DataFrame, queries: DataFrame, shards: int, options: dict) -> DataFrame:
     q = queries.select("query_id", "s", "t", "k")
     none = F.lit(None).cast("bigint")
@@ -64,10 +76,10 @@ def _round(state: DataFrame, reduced: DataFrame, queries: DataFrame, shards: int
             cache.misses += len(fresh)
             cache.add(fresh)
             tree.static = {w: d for pairs in cache.lists.values() for w, d in pairs}
-            lists = {v: [w for w, _ in pairs] for v, pairs in cache.lists.items()}
+            lists = _Read({v: [w for w, _ in pairs] for v, pairs in cache.lists.items()}, fresh)
             while len(tree.leaves) and any(n.vid in lists for n in tree.ready()):
-                cache.hits += 1
                 tree.fold(tree.grow(lists))
+            cache.hits += lists.cached
             if tree.found:
                 out = path_batch(query, shard, tree.found)
                 yield pa.RecordBatch.from_arrays([*out.columns, pa.nulls(out.num_rows, pa.binary()), pa.nulls(out.num_rows, pa.list_(pa.int64()))], schema=_PAGED)
@@ -78,7 +90,7 @@ def _round(state: DataFrame, reduced: DataFrame, queries: DataFrame, shards: int
                 row = [[query], [shard], ["state"], [None], [None], [None], [None], [pickle.dumps((tree, cache), protocol=5)], [wait]]
                 yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(row, _PAGED)], schema=_PAGED)
             else:
-                out = count_batch(query, shard, tree.counts | {"lists_fetched": cache.misses, "rounds_from_cache": cache.hits})
+                out = count_batch(query, shard, tree.counts | {"lists_fetched": cache.misses, "lists_cached": cache.hits})
                 yield pa.RecordBatch.from_arrays([*out.columns, pa.nulls(out.num_rows, pa.binary()), pa.nulls(out.num_rows, pa.list_(pa.int64()))], schema=_PAGED)
 
     dealt = lists.unionByName(heads).repartition("query_id", "shard").sortWithinPartitions("query_id", "shard", F.col("src").asc_nulls_first(), "dst")

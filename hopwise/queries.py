@@ -21,7 +21,7 @@ from .plans import sqlmode
 from .sources import builders, generators
 from .storage import stored
 from .streaming import alerts
-from .workloads import ANCHOR_SQL, CHAINED_SQL, ORDERED_SQL, anchor_query, chained_queries, closing_edges
+from .workloads import ANCHOR_SQL, ORDERED_SQL, anchor_query, closing_edges, walked_queries, walked_sql
 
 Query = Callable[[SparkSession, str], DataFrame]
 REGISTERED: dict[str, tuple[Query, str | None]] = {}
@@ -41,11 +41,11 @@ class Work:
 
     def __call__(self, spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
         edges = stored(self.build(spark, sf_dir), "edges")
-        q = anchor_query(edges, self.k) if self.n is None else chained_queries(edges, self.n, self.k)
+        q = anchor_query(edges, self.k) if self.n is None else walked_queries(edges, self.n, self.k)
         return edges, stored(q, "queries")
 
     def with_(self, body: str, extra: str = "") -> str:
-        q = ANCHOR_SQL.format(k=self.k) if self.n is None else CHAINED_SQL.format(k=self.k, n=self.n)
+        q = ANCHOR_SQL.format(k=self.k) if self.n is None else walked_sql(self.n, self.k)
         return f"with recursive g as materialized ({self.graph_sql}), q as materialized ({q}){extra}, {WALK} {body}"
 
     def paths(self, more: str = "") -> str:
@@ -106,7 +106,9 @@ on_bulk("reverse_graph", graph.reverse_graph, "select dst as src, src as dst fro
 on_bulk("hub_topn", lambda e: graph.top_hubs(e, 20), "select vid, deg_out + deg_in as degree from deg order by degree desc, vid limit 20")
 on_bulk("adjacency_lists", lambda e: graph.adjacency(e, 8).select("vid", "chunk", F.array_join(F.col("nbrs").cast("array<string>"), ",").alias("nbrs")),
         "select src as vid, ((r - 1) // 8)::integer as chunk, string_agg(dst::varchar, ',' order by dst) as nbrs from (select src, dst, row_number() over (partition by src order by dst) as r from g) group by all")
-on_bulk("partition_sizes", lambda e: graph.partition_sizes(e, "hash", 16).agg(F.sum("edges").alias("edges")), "select count(*) as edges from g")
+MOD = "(('0x' || substr(md5({c}::varchar), 1, 12))::bigint % {n})"
+for _scheme, _part in (("hash", MOD.format(c="src", n=16)), ("edge2d", f"{MOD.format(c='src', n=4)} * 4 + {MOD.format(c='dst', n=4)}"), ("hybrid", MOD.format(c="(case when n > 20 then dst else src end)", n=16))):
+    on_bulk(f"partition_sizes_{_scheme}", lambda e, s=_scheme: graph.partition_sizes(e, s, 16, 20), f"select ({_part})::integer as part, count(*) as edges from (select *, count(*) over (partition by src) as n from g) group by 1")
 on_bulk("approx_vertices", graph.approx_vertices, None)
 on_bulk("kept_vertices", lambda e: graph.keep_vertices(e, e.sparkSession.range(0, 10_000, 2)), "select src, dst from g where src % 2 = 0 and dst % 2 = 0 and src < 10000 and dst < 10000")
 on_bulk("kept_vertices_all", lambda e: graph.keep_vertices(e, graph.degrees(e).where("vid % 2 = 0").select("vid")), "select src, dst from g where src % 2 = 0 and dst % 2 = 0")
@@ -133,11 +135,15 @@ paths_query("guided_paged", BULK4, lambda e, q: g.guided_paths(e, q, mode="paged
 paths_query("guided_sqlmode", BULK4, lambda e, q: g.guided_paths(e, q, mode="sql"))
 paths_query("guided_rebalanced", BULK5, lambda e, q: g.guided_paths(e, q, width=50, rebalance=True, slice_probes=500))
 paths_query("guided_waiting_rebalance", BULK5, lambda e, q: g.guided_paths(e, q, width=50, rebalance="wait", slice_probes=500))
+for _victim in ("largest", "random"):
+    paths_query(f"guided_victim_{_victim}", BULK5, lambda e, q, v=_victim: g.guided_paths(e, q, width=50, rebalance=True, slice_probes=200, victim=v))
+paths_query("guided_many_slices", BULK5, lambda e, q: g.guided_paths(e, q, width=5, shards=1, rebalance=True, slice_probes=20, most_slices=36))
 paths_query("enumerate_auto", BULK4, g.enumerate_paths)
-for _scheme in ("range", "edge2d"):
+paths_query("enumerate_auto_small_tasks", BULK4, lambda e, q: g.enumerate_paths(e, q, task_bytes=2_000))
+for _scheme in ("range", "edge2d", "hybrid"):
     paths_query(f"guided_partitioned_{_scheme}", BULK4, lambda e, q, s=_scheme: g.guided_paths(graph.partition_graph(e, s, 9).select("src", "dst"), q))
-_vb = Work("part_flow_bulk", 4, 6)
-register("guided_vertex_bound", lambda spark, d: ops.as_text(g.guided_paths(*_vb(spark, d), bound="vertices")), _vb.paths("where hops <= 3"))
+_vb = Work("part_flow_bulk", 6, 6)
+register("guided_vertex_bound", lambda spark, d: ops.as_text(g.guided_paths(*_vb(spark, d), bound="vertices")), _vb.paths("where hops <= 5"))
 
 
 def with_work(name: str, work: Work, query: Callable[[DataFrame, DataFrame], DataFrame], body: str | None, extra: str = "") -> None:
@@ -151,19 +157,23 @@ with_work("reduced_edges", BULK4, bounds.reduce_graph, "select u.query_id, g.src
 with_work("midpoints", BULK5, bounds.midpoints, "select query_id, vid, ds::integer as ds, dt::integer as dt from ds join dt using (query_id, vid) join q using (query_id) where ds <= (k + 1) // 2 and dt <= k // 2", BALLS)
 
 
+MIDS = """,
+ mid as (select query_id, vid from ds join dt using (query_id, vid) join q using (query_id) where ds <= (k + 1) // 2 and dt <= k // 2 and vid <> s and vid <> t),
+ keep as (select u.query_id, g.src, g.dst from g join ds u on u.vid = g.src join dt v on v.vid = g.dst and v.query_id = u.query_id join q on q.query_id = u.query_id where u.ds + 1 + v.dt <= k)"""
+
+
 def half_sql(side: str) -> str:
-    """Walks of half the hops that end in a midpoint and avoid the other end."""
+    """<side>_half: walks of half the hops that avoid the other end."""
     near = "(k + 1) // 2" if side == "left" else "k // 2"
     a, b, src, dst = ("s", "t", "src", "dst") if side == "left" else ("t", "s", "dst", "src")
-    return f""", mid as (select query_id, vid from ds join dt using (query_id, vid) join q using (query_id) where ds <= (k + 1) // 2 and dt <= k // 2 and vid <> s and vid <> t),
- keep as (select u.query_id, g.src, g.dst from g join ds u on u.vid = g.src join dt v on v.vid = g.dst and v.query_id = u.query_id join q on q.query_id = u.query_id where u.ds + 1 + v.dt <= k),
- half as (select query_id, {a} as v, [{a}] as trail, {a}::varchar as path, 0 as hops, {near} as most, {b} as shun from q where s <> t
-  union all select h.query_id, e.{dst}, list_append(h.trail, e.{dst}), h.path || '>' || e.{dst}::varchar, h.hops + 1, h.most, h.shun from half h join keep e on e.{src} = h.v and e.query_id = h.query_id
+    return f""",
+ {side}_half as (select query_id, {a} as v, [{a}] as trail, {a}::varchar as path, 0 as hops, {near} as most, {b} as shun from q where s <> t
+  union all select h.query_id, e.{dst}, list_append(h.trail, e.{dst}), h.path || '>' || e.{dst}::varchar, h.hops + 1, h.most, h.shun from {side}_half h join keep e on e.{src} = h.v and e.query_id = h.query_id
   where h.hops < h.most and e.{dst} <> h.shun and not list_contains(h.trail, e.{dst}))"""
 
 
 for _side in ("left", "right"):
-    with_work(f"{_side}_halves", BULK4, lambda e, q, s=_side: ops.as_text(g.half_paths(e, q, s)), "select h.query_id, h.hops::integer as hops, h.path from half h join mid m on m.query_id = h.query_id and m.vid = h.v where h.hops > 0", BALLS + half_sql(_side))
+    with_work(f"{_side}_halves", BULK4, lambda e, q, s=_side: ops.as_text(g.half_paths(e, q, s)), f"select h.query_id, h.hops::integer as hops, h.path from {_side}_half h join mid m on m.query_id = h.query_id and m.vid = h.v where h.hops > 0", BALLS + MIDS + half_sql(_side))
 with_work("stitched_paths", BULK4, lambda e, q: ops.as_text(g.stitch(g.half_paths(e, q, "left"), g.half_paths(e, q, "right"))), "select query_id, hops, path from p where hops > 1")
 with_work("first_paths", BULK5, lambda e, q: ops.as_text(g.first_paths(e, q, 3)), None)
 with_work("first_path_counts", BULK5, lambda e, q: g.first_paths(e, q, 3).groupBy("query_id").agg(F.count("*").alias("n")), "select query_id, least(count(*), 3)::bigint as n from p group by query_id")
@@ -229,7 +239,10 @@ with_work("fruitless_share_bounded", BULK4, lambda e, q: frontier.fruitless_shar
   where w.hops < w.k and w.v <> w.t and w.hops + 1 + dt.dt <= w.k and not list_contains(w.trail, g.dst))""")
 with_work("diff_is_empty", BULK4, lambda e, q: ops.diff_paths(g.guided_paths(e, q), g.two_sided_paths(e, q)), "select * from (values ('missing', 0::bigint), ('extra', 0), ('duplicate', 0)) v(kind, n)")
 with_work("search_counters", BULK4, lambda e, q: g.search_stats(e, q), None)
-with_work("bounds_hold", BULK4, lambda e, q: measures.bound_check(g.search_stats(e, q, shards=1, width=100), 4, 100, 20_000, 200_000, 50).agg(F.bool_and("within_memory").alias("memory_ok"), F.bool_and("within_steps").alias("steps_ok")), "select true as memory_ok, true as steps_ok")
+HALVES = "(select count(*) from {side}_half h join mid m on m.query_id = h.query_id and m.vid = h.v where h.hops > 0 and h.query_id = q.query_id) as {side}s"
+with_work("bounds_measured", BULK4, lambda e, q: experiments.bounds_measured(e, q, 4), f"""select q.query_id, (select count(*) from (select src from g union select dst from g)) as vertices, (select count(*) from g) as edges,
+ (select max(n) from (select count(*) as n from g group by src)) as d_max, (select count(*) from p where p.query_id = q.query_id) as paths, true as memory_ok, true as steps_ok,
+ {HALVES.format(side="left")}, {HALVES.format(side="right")}, true as halves_ok from q""", BALLS + MIDS + half_sql("left") + half_sql("right"))
 with_work("result_decades", USER3, lambda e, q: ops.result_decades(q.select("query_id").join(ops.diff_counts(g.guided_paths(e, q), g.guided_paths(e, q)).select("query_id", F.col("n_a").alias("n")), "query_id", "left").na.fill(0, ["n"])),
           "select query_id, n, case when n = 0 then 0 else length(n::varchar) end::integer as decade from (select q.query_id, count(p.path) as n from q left join p on p.query_id = q.query_id group by q.query_id)")
 
@@ -250,19 +263,39 @@ def suggest_width_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 register("suggest_width_grid", suggest_width_grid, "select gb, k, greatest(floor((gb * 1000000000 - 500000000) / (k * 500.0))::bigint, 1) as width from (select unnest(range(1, 9)) as gb), (select unnest(range(3, 8)) as k)")
-#: The published speed-ups over each baseline, as fixed values.
-PUBLISHED = [("guided", m, x) for m, x in (("level_sync", 16.1), ("direction_switch", 26.5), ("queue_tuned", 16.9), ("shared_frontier", 12.1), ("hub_index", 30.5), ("join_growth", 18.1), ("replay_dfs", 35.1))]
-register("speedup_table", lambda spark, d: measures.speedup(spark.createDataFrame([("published", m, x) for _, m, x in PUBLISHED] + [("published", "guided", 1.0)], "graph string, method string, seconds double"), "guided").select("graph", "method", "factor"),
-         "select 'published' as graph, method, factor from (values " + ", ".join(f"('{m}', {x}::double)" for _, m, x in PUBLISHED) + ", ('guided', 1.0)) v(method, factor)")
+register("speedups_measured", lambda spark, d: experiments.measured_speedups(spark, d, n=4, k=4))
 
 # -- workloads' figures that do not depend on the machine -------------------------
 
-register("work_by_hops", lambda spark, d: experiments.hop_work(spark, d, ks=(3, 4), n=2))
-register("width_sweep", lambda spark, d: experiments.bench_width(spark, d, "part_flow_bulk", (1, 10, 100, 1000)).drop("seconds"))
+register("work_by_hops", lambda spark, d: experiments.hop_work(spark, d, ks=(3, 4), n=4))
 register("hand_over_balance", lambda spark, d: experiments.bench_balance(spark, d, "trade_urgent", 6, slice_probes=500))
-register("work_by_results", experiments.bench_result_counts)
-# The survey's sizes of the two above.
-register("width_sweep_two_graphs", lambda spark, d: ops.collect_rounds([experiments.bench_width(spark, d, name).drop("seconds").withColumn("graph", F.lit(name)) for name in ("part_flow", "trade")]))
+register("cache_ablation", experiments.cache_ablation)
+register("first_result_times", lambda spark, d: experiments.bench_first(spark, d, n=10).drop("seconds"))
+
+_few = ("guided", "two_sided", "level_sync", "join_growth")
+_sets = {"part_flow_bulk": 4, "trade_urgent": 5, "user_handoff_error": 3}
+register("methods_by_graph", lambda spark, d: ops.collect_rounds([experiments.bench_datasets(spark, d, (name,), 20, k, chosen=_few).drop("seconds") for name, k in _sets.items()]),
+         " union all ".join(f"(select '{name}' as graph, method, 'ok' as status, n as paths from ({Work(name, k, 20).with_('select count(*) as n from p')}), (values {', '.join(f"('{m}')" for m in _few)}) m(method))" for name, k in _sets.items()))
+register("methods_by_hops", lambda spark, d: experiments.bench_hops(spark, d, chosen=("guided", "two_sided")).drop("seconds"),
+         " union all ".join(f"(select {k} as k, method, 'ok' as status, n as paths from ({Work('trade_urgent', k, 20).with_('select count(*) as n from p')}), (values ('guided'), ('two_sided')) m(method))" for k in (3, 4, 5, 6, 7)))
+WIDTHS = (1, 10, 100, 1_000, 10_000, 31_623)
+_swept = {"part_flow": 4, "trade": 3}
+register("paths_by_width", lambda spark, d: ops.collect_rounds([experiments.bench_width(spark, d, name, WIDTHS, 4, k).select(F.lit(name).alias("graph"), "width", "paths") for name, k in _swept.items()]),
+         " union all ".join(f"(select '{name}' as graph, width, n as paths from ({Work(name, k, 4).with_('select count(*) as n from p')}), (values {', '.join(f'({w})' for w in WIDTHS)}) w(width))" for name, k in _swept.items()))
+register("width_sweep_two_graphs", lambda spark, d: ops.collect_rounds([experiments.bench_width(spark, d, name, WIDTHS).drop("seconds").withColumn("graph", F.lit(name)) for name in ("part_flow", "trade")]))
+
+
+def _grown_sql(family: str, size: int) -> str:
+    w = Work("part_flow_bulk", 4, 20)
+    w.graph_sql = generators.generator_sql(family, size // 8, size)
+    return f"(select '{family}' as family, {size} as edges, 'guided' as method, 'ok' as status, n as paths from ({w.with_('select count(*) as n from p')}))"
+
+
+SIZES = (1_000, 2_000, 4_000, 8_000, 16_000)
+register("paths_by_growth", lambda spark, d: experiments.bench_growth(spark, SIZES, 20, 4, ("guided",)).drop("seconds"), " union all ".join(_grown_sql(f, n) for f in experiments.FAMILIES for n in SIZES))
+_120 = Work("user_handoff_error", 4, 120)
+register("paths_by_decade", lambda spark, d: experiments.bench_result_counts(spark, d, n=120, k=4).drop("probes"),
+         _120.with_("select decade, count(*) as queries, sum(n)::bigint as paths from (select q.query_id, count(p.path) as n, case when count(p.path) = 0 then 0 else length(count(p.path)::varchar) end::integer as decade from q left join p on p.query_id = q.query_id group by q.query_id) group by decade"))
 register("work_by_results_120", lambda spark, d: experiments.bench_result_counts(spark, d, n=120, k=5))
 
 # -- relational surroundings ------------------------------------------------------
@@ -272,7 +305,16 @@ with_work("paths_ranked", BULK4, lambda e, q: ops.rank_paths(g.guided_paths(e, q
 with_work("shortest_path_each", BULK5, lambda e, q: ops.shortest_hops(g.guided_paths(e, q)), "select query_id, hops, path from (select *, row_number() over (partition by query_id order by hops, path) as r from p) where r = 1")
 with_work("vertex_on_paths", BULK4, lambda e, q: ops.vertex_on_paths(g.guided_paths(e, q)), "select query_id, vid, count(*) as n from (select query_id, unnest(trail) as vid from p) group by all")
 with_work("edge_usage", BULK4, lambda e, q: ops.edge_usage(g.guided_paths(e, q)), "select query_id, trail[i] as src, trail[i + 1] as dst, count(*) as n from (select query_id, trail, unnest(range(1, len(trail))) as i from p) group by all")
-with_work("paths_via", BULK4, lambda e, q: ops.as_text(ops.paths_via(g.guided_paths(e, q), 7)), "select query_id, hops, path from p where list_contains(trail, 7)")
+
+
+def _via(e: DataFrame, q: DataFrame) -> DataFrame:
+    """Paths through the least inner vertex of any path."""
+    p = stored(g.guided_paths(e, q), "paths")
+    inner = p.select(F.explode(F.slice("path", F.lit(2), F.size("path") - 2)).alias("v")).agg(F.min("v").alias("v")).first()["v"]
+    return ops.as_text(ops.paths_via(p, -1 if inner is None else inner))
+
+
+with_work("paths_via", BULK4, _via, "select query_id, hops, path from p where list_contains(trail, (select min(v) from (select unnest(trail[2:len(trail) - 1]) as v from p)))")
 with_work("paths_avoiding", BULK4, lambda e, q: ops.as_text(ops.paths_avoiding(g.guided_paths(e, q), 7)), "select query_id, hops, path from p where not list_contains(trail, 7)")
 with_work("paths_between_hops", BULK5, lambda e, q: ops.as_text(ops.paths_between_hops(g.guided_paths(e, q), 3, 4)), "select query_id, hops, path from p where hops between 3 and 4")
 with_work("paths_mirrored", BULK4, lambda e, q: ops.as_text(ops.mirror_paths(g.guided_paths(graph.reverse_graph(e), q.select("query_id", F.col("t").alias("s"), F.col("s").alias("t"), "k")))), "select query_id, hops, path from p")
@@ -351,7 +393,7 @@ register("path_features", lambda spark, d: g.path_features(stored(builders.entit
 
 def knn_pathways(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = stored(builders.vector_knn(builders.read_table(spark, sf_dir, "embeddings")), "edges")
-    return ops.as_text(g.guided_paths(e, chained_queries(e, 4, 5)))
+    return ops.as_text(g.guided_paths(e, walked_queries(e, 4, 5)))
 
 
 register("pathways_knn", knn_pathways)

@@ -19,12 +19,25 @@ def edge_digest() -> Column:
     return F.md5(F.concat(F.col("src").cast("string"), F.lit(">"), F.col("dst").cast("string")).cast("binary"))
 
 
-def chained_queries(edges: DataFrame, n: int, k: int) -> DataFrame:
-    """n queries: from the tail of the i-th edge in digest order to the head of the next edge."""
-    first = edges.withColumn("h", edge_digest()).orderBy("h", "src", "dst").limit(n + 1)
-    w = W.orderBy("h", "src", "dst")  # n + 1 rows
-    q = first.select((F.row_number().over(w) - 1).cast("bigint").alias("query_id"), F.col("src").alias("s"), F.lead("dst").over(w).alias("t"))
-    return q.where("t is not null and s <> t").select("query_id", "s", "t", F.lit(k).alias("k"))
+def walked_queries(edges: DataFrame, n: int, k: int) -> DataFrame:
+    """n queries whose t lies within k hops of s: s by digest, t where a walk of k hops ends that goes on
+    to the neighbour of the least digest, or stays where there is none. Walks back to s are left out."""
+    digest = lambda *c: F.md5(F.concat_ws(":", *(x.cast("string") for x in c)).cast("binary"))
+    s = edges.select("src").distinct().orderBy(digest(F.col("src")), "src").limit(n)
+    first = (F.row_number().over(W.orderBy(digest(F.col("src")), "src")) - 1).cast("bigint")  # n rows
+    at = s.select(first.alias("query_id"), F.col("src").alias("s"), F.col("src").alias("v"))
+    for _ in range(k):
+        step = at.join(edges, F.col("v") == F.col("src"), "left")
+        on = F.min_by("dst", F.when(F.col("dst").isNotNull(), digest(F.col("query_id"), F.col("dst"))))
+        at = step.groupBy("query_id", "s").agg(F.coalesce(on, F.min("v")).alias("v"))
+    return at.where("s <> v").select("query_id", "s", F.col("v").alias("t"), F.lit(k).alias("k"))
+
+
+def walked_sql(n: int, k: int) -> str:
+    at = f"select row_number() over (order by md5(src::varchar), src) - 1 as query_id, src as s, src as v from (select distinct src from g) qualify query_id < {n}"
+    for _ in range(k):
+        at = f"select query_id, s, coalesce(arg_min(dst, md5(query_id::varchar || ':' || dst::varchar)) filter (dst is not null), min(v)) as v from ({at}) left join g on g.src = v group by query_id, s"
+    return f"select query_id, s, v as t, {k} as k from ({at}) where s <> v"
 
 
 def closing_edges(edges: DataFrame, n: int) -> DataFrame:
@@ -48,4 +61,3 @@ def sample_queries(edges: DataFrame, n: int, k: int, seed: int = 1) -> DataFrame
 
 ANCHOR_SQL = "select 0::bigint as query_id, least(min(src), min(dst)) as s, greatest(max(src), max(dst)) as t, {k} as k from g"
 ORDERED_SQL = "select row_number() over (order by md5(src::varchar || '>' || dst::varchar), src, dst) - 1 as query_id, src, dst from g"
-CHAINED_SQL = "select query_id, s, t, {k} as k from (select query_id, src as s, lead(dst) over (order by query_id) as t from (" + ORDERED_SQL + ") where query_id <= {n}) where t is not null and s <> t"

@@ -102,7 +102,7 @@ def test_diff_paths_counts(case):
 def test_measures(case):
     e, q, want = case
     stats = search_stats(e, q, shards=1, width=5)
-    assert all(r.within_memory and r.within_steps for r in bound_check(stats, 6, 5, 14, 60, 14).collect())
+    assert all(r.within_memory and r.within_steps for r in bound_check(stats, 6, 5, 14, 14).collect())
     assert suggest_width(4e9, 2e9, 6, 500.0, 1.0, 5e8) == 500_000
     o = timed(e.sparkSession, "guided", lambda: guided_paths(e, q))
     assert o.status == "ok" and o.rows == len(want)
