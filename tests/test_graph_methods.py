@@ -148,3 +148,56 @@ def test_auto_pages_what_does_not_fit_a_task(case, monkeypatch):
         assert len(runs) == n
     assert runs[0]["width"] >= 1
     assert sorted((r.query_id, tuple(r.path)) for r in enumerate_paths(e, q).collect()) == want and len(runs) == 1
+
+
+def test_victims_give_the_same_paths_and_hand_over_is_timed(case):
+    from hopwise.measures import overhead_share
+    from hopwise.plans.rebalance import rebalanced_rows
+
+    e, q, want = case
+    for victim in ("largest", "random"):
+        rows, report = rebalanced_rows(e, q, width=2, shards=2, slice_probes=8, victim=victim)
+        assert sorted((r.query_id, tuple(r.path)) for r in rows.where("kind = 'path'").collect()) == want
+        assert len(report) > 2
+    spent = overhead_share(rows).first()
+    assert spent.busy_s > 0 and 0 <= spent.share <= 1
+    with pytest.raises(ValueError):
+        rebalanced_rows(e, q, victim="nearest")
+
+
+def test_cache_serves_more_when_it_holds_more(case):
+    from hopwise.measures import comm_report
+    from hopwise.plans.paged import paged_rows
+
+    e, q, _ = case
+    cached = []
+    for fraction in (0.0, 1.0):
+        counts = comm_report(paged_rows(e, q, width=2, shards=1, fetch_block=1, cache_fraction=fraction).where("kind = 'count'"))
+        cached.append(sum(r.lists_cached or 0 for r in counts.collect()))
+        assert all(0 <= r.hit_rate <= 1 for r in counts.where("hit_rate is not null").collect())
+    assert cached[0] < cached[1]
+
+
+def test_slow_runs_are_stopped_and_cores_compared(spark):
+    from hopwise.measures import break_even_cores
+
+    slow = lambda: spark.range(1 << 40, numPartitions=4).selectExpr("sum(sqrt(id)) as x")
+    o = timed(spark, "slow", slow, 2.0)
+    assert (o.status, o.rows) == ("timeout", None)
+    times = spark.createDataFrame([("ref", 1, 10.0), ("a", 1, 20.0), ("a", 2, 11.0), ("a", 4, 6.0), ("b", 4, 12.0)], "method string, cores int, seconds double")
+    assert {r.method: r.cores for r in break_even_cores(times, "ref").collect()} == {"a": 4, "b": None}
+
+
+def test_hubs_are_spread_by_the_hybrid_scheme(spark):
+    e = spark.createDataFrame([(0, i) for i in range(1, 200)] + [(i, 0) for i in range(1, 50)], "src bigint, dst bigint")
+    most = {s: max(r.edges for r in graph.partition_sizes(e, s, 8, hub=50).collect()) for s in ("hash", "hybrid")}
+    assert most["hash"] >= 199 and most["hybrid"] < 100
+
+
+def test_queries_reach_their_targets(case):
+    from hopwise.workloads import walked_queries
+
+    e, _, _ = case
+    adj = adjacency([(r.src, r.dst) for r in e.collect()])
+    rows = walked_queries(e, 10, 4).collect()
+    assert rows and all(brute(adj, r.s, r.t, r.k) for r in rows)
