@@ -110,8 +110,7 @@ MOD = "(('0x' || substr(md5({c}::varchar), 1, 12))::bigint % {n})"
 for _scheme, _part in (("hash", MOD.format(c="src", n=16)), ("edge2d", f"{MOD.format(c='src', n=4)} * 4 + {MOD.format(c='dst', n=4)}"), ("hybrid", MOD.format(c="(case when n > 20 then dst else src end)", n=16))):
     on_bulk(f"partition_sizes_{_scheme}", lambda e, s=_scheme: graph.partition_sizes(e, s, 16, 20), f"select ({_part})::integer as part, count(*) as edges from (select *, count(*) over (partition by src) as n from g) group by 1")
 on_bulk("approx_vertices", graph.approx_vertices, None)
-on_bulk("kept_vertices", lambda e: graph.keep_vertices(e, e.sparkSession.range(0, 10_000, 2)), "select src, dst from g where src % 2 = 0 and dst % 2 = 0 and src < 10000 and dst < 10000")
-on_bulk("kept_vertices_all", lambda e: graph.keep_vertices(e, graph.degrees(e).where("vid % 2 = 0").select("vid")), "select src, dst from g where src % 2 = 0 and dst % 2 = 0")
+on_bulk("kept_vertices", lambda e: graph.keep_vertices(e, graph.degrees(e).where("vid % 2 = 0").select("vid")), "select src, dst from g where src % 2 = 0 and dst % 2 = 0")
 on_bulk("dropped_hubs", lambda e: graph.drop_vertices(e, graph.top_hubs(e, 20).select("vid")), ", h as (select vid from deg order by deg_out + deg_in desc, vid limit 20) select src, dst from g where src not in (from h) and dst not in (from h)")
 on_bulk("edge_md5_buckets", lambda e: e.groupBy(fn.md5_mod(F.concat_ws(">", F.col("src").cast("string"), F.col("dst").cast("string")), 16).alias("bucket")).agg(F.count("*").alias("n")),
         "select ('0x' || substr(md5(src::varchar || '>' || dst::varchar), 1, 12))::bigint % 16 as bucket, count(*) as n from g group by 1")
@@ -341,9 +340,7 @@ def _hand(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 register("temporal_cycles_range_join", lambda spark, d: graph.temporal_cycles_range_join(_hand(spark, d), 7200), f"with {HAND}, e as (select src, dst, floor(epoch(ts))::bigint as at from h) select x.src as a, x.dst as b, x.at as out_at, y.at as back_at from e x join e y on x.dst = y.src and x.src = y.dst and y.at > x.at and y.at <= x.at + 7200")
-register("increasing_edge_pairs", lambda spark, d: graph.increasing_edges(*[_hand(spark, d).where("src < 8 and dst < 8")] * 2).groupBy("a", "b", "c").agg(F.count("*").alias("n")), f"with {HAND}, e as (select * from h where src < 8 and dst < 8) select x.src as a, x.dst as b, y.dst as c, count(*) as n from e x join e y on x.dst = y.src and y.ts > x.ts group by all")
-
-register("increasing_edge_pairs_all", lambda spark, d: graph.increasing_edges(*[_hand(spark, d)] * 2).groupBy("a", "b", "c").agg(F.count("*").alias("n")), f"with {HAND} select x.src as a, x.dst as b, y.dst as c, count(*) as n from h x join h y on x.dst = y.src and y.ts > x.ts group by all")
+register("increasing_edge_pairs", lambda spark, d: graph.increasing_edges(*[_hand(spark, d)] * 2).groupBy("a", "b", "c").agg(F.count("*").alias("n")), f"with {HAND} select x.src as a, x.dst as b, y.dst as c, count(*) as n from h x join h y on x.dst = y.src and y.ts > x.ts group by all")
 
 
 def asof(spark: SparkSession, sf_dir: str) -> DataFrame:
