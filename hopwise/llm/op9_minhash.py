@@ -40,8 +40,8 @@ BANDS = N_MINIMA // ROWS
 PACKED_WORDS = N_MINIMA * BITS // 64
 #: Below the threshold by this much the estimate still goes to the full sets.
 MARGIN = 0.2
-#: Classes in a block of a bucket that is compared in full.
-BLOCK = 2048
+#: Classes in a block of a bucket that is compared in full, and members of their sets.
+BLOCK, BLOCK_MEMBERS = 2048, 2_000_000
 _draw = np.random.default_rng(4242)
 FACTORS = _draw.integers(1, 1 << 63, N_MINIMA, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 OFFSETS = _draw.integers(0, 1 << 63, N_MINIMA, dtype=np.uint64)
@@ -164,9 +164,11 @@ def grouped(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator[tupl
 
 def mixed_blocks(members: DataFrame, of: DataFrame) -> DataFrame:
     """bucket, i, j, own, comp, cls: buckets of several components as pairs of blocks of bounded size;
-    a class is in each pair of blocks that its own block is one of."""
+    a class is in each pair of blocks that its own block is one of. Where members have n_shingles,
+    a block is bounded by them as well."""
+    weight = F.sum("n_shingles") if "n_shingles" in members.columns else F.lit(0)
     m = members.join(of, "cls", "left").withColumn("comp", F.coalesce("root", "cls")).drop("root")
-    mixed = m.groupBy("bucket").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count("*").alias("n")).where("x <> y").select("bucket", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
+    mixed = m.groupBy("bucket").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.ceil(F.greatest(F.count("*") / BLOCK, weight / BLOCK_MEMBERS)).cast("int").alias("blocks")).where("x <> y").select("bucket", "blocks")
     m = m.join(mixed, "bucket").withColumn("own", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int"))
     m = m.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     return m.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "comp", "cls")
@@ -235,7 +237,7 @@ def shared_sizes(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray) ->
     return out
 
 
-def cross_links(members: DataFrame, sets: DataFrame, of: DataFrame, percent: int) -> DataFrame:
+def cross_links(members: DataFrame, classes: DataFrame, sets: DataFrame, of: DataFrame, percent: int) -> DataFrame:
     """Links a, b across components by the full sets; of links that join what a block's earlier links
     have joined already, none is written, so a block has fewer links than classes."""
 
@@ -266,7 +268,8 @@ def cross_links(members: DataFrame, sets: DataFrame, of: DataFrame, percent: int
             cls = t.column("cls")
             yield from pa.Table.from_arrays([cls.take(pa.array(v, pa.int64())) for v in (a_out, b_out)], ["a", "b"]).to_batches(10_000)
 
-    rows = mixed_blocks(members, of).join(sets, "cls").select("bucket", "i", "j", "own", "comp", "cls", "members")
+    sized = members.join(classes.select("cls", "n_shingles"), "cls")
+    rows = mixed_blocks(sized, of).join(sets, "cls").select("bucket", "i", "j", "own", "comp", "cls", "members")
     return dealt(rows).mapInArrow(run, "a binary, b binary").distinct()
 
 
@@ -352,7 +355,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, alone: bool
     links = stored(confirmed(pivot_pairs(members, classes, percent), sets, percent), "near-links")
     of = components(links)
     left = stored(members.join(promising(members, classes, of, percent), ["bucket", "cls"], "left_semi"), "promising")
-    of = components(links.union(cross_links(left, sets, of, percent)))
+    of = components(links.union(cross_links(left, classes, sets, of, percent)))
     named = reps.join(of, "cls", "left").withColumn("root", F.coalesce("root", "cls"))
     smallest = named.groupBy("root").agg(F.min("rep").alias("chief"))
     by_class = named.join(smallest, "root").select("cls", "chief")

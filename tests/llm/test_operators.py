@@ -281,10 +281,12 @@ def test_repeats_go_to_their_last_sentence(spark):
     assert all(len(got[10 + i].split()) <= 60 + i + 36 and " ".join(bare.split()[18:42]) not in got[10 + i] for i in range(1, 13))
 
 
-def test_near_duplicates_against_brute_force(spark, monkeypatch):
+@pytest.mark.parametrize("block, block_members", [(8, 10**6), (10**6, 300)])
+def test_near_duplicates_against_brute_force(spark, monkeypatch, block, block_members):
     import hopwise.llm.op9_minhash as op
 
-    monkeypatch.setattr(op, "BLOCK", 8)
+    monkeypatch.setattr(op, "BLOCK", block)
+    monkeypatch.setattr(op, "BLOCK_MEMBERS", block_members)
     rnd = random.Random(5)
     bases = [[f"w{rnd.randrange(900)}" for _ in range(rnd.choice([1, 2, 6, 40, 120]))] for _ in range(25)]
     rows = []
