@@ -142,7 +142,7 @@ def test_whole_table_queries_against_brute_force(spark, tmp_path):
     spark.createDataFrame([(i, u, i * 700) for i, u in enumerate(users)], "event_id bigint, user_id bigint, at bigint").select("event_id", "user_id", F.timestamp_seconds("at").alias("ts")).write.parquet(f"{tmp_path}/events.parquet")
     hand = [(a, b, i) for i, (a, b) in enumerate(zip(users, users[1:])) if a != b]
     want = Counter((a, b, d) for a, b, i in hand for c, d, j in hand if b == c and j > i)
-    assert {(r.a, r.b, r.c): r.n for r in REGISTERED["increasing_edge_pairs_all"][0](spark, str(tmp_path)).collect()} == want
+    assert {(r.a, r.b, r.c): r.n for r in REGISTERED["increasing_edge_pairs"][0](spark, str(tmp_path)).collect()} == want
     parts = [(i, 1, p, 1, 1.0, 40.0) for i in range(9) for p in (2 * i, 20_000 + 2 * i)]
     spark.createDataFrame(parts, "l_orderkey long, l_linenumber long, l_partkey long, l_suppkey long, l_extendedprice double, l_quantity double").write.parquet(f"{tmp_path}/lineitem.parquet")
-    assert rows(REGISTERED["kept_vertices_all"][0](spark, str(tmp_path))) == [(2 * i, 20_000 + 2 * i) for i in range(9)]
+    assert rows(REGISTERED["kept_vertices"][0](spark, str(tmp_path))) == [(2 * i, 20_000 + 2 * i) for i in range(9)]
