@@ -3,6 +3,7 @@
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
 from hopwise.baselines import methods
 from hopwise.measures import bound_check, suggest_width, timed
@@ -10,6 +11,7 @@ from hopwise.operators import bounds, graph
 from hopwise.operators.paths import diff_paths
 from hopwise.plans.guided import cycles_closed_by, enumerate_paths, first_paths, guided_paths, search_stats, seed_shards, two_sided_paths
 from hopwise.plans.planner import choose
+from hopwise.plans.resident import run_engine
 from test_tree import EXAMPLE, adjacency, brute
 
 METHODS = {
@@ -42,6 +44,18 @@ def test_method(case, name):
     assert all(r.hops == len(r.path) - 1 for r in rows)
 
 
+@pytest.mark.parametrize("engine", ["plain_dfs", "replay_dfs", "verified_dfs", "guided"])
+def test_a_search_without_reduction_gets_only_what_it_can_read(spark, case, engine):
+    near, q, _ = case
+    e = near.unionByName(spark.range(100, 400).selectExpr("id as src", "id + 1 as dst"))
+    got = bounds.reached_graph(e, q)
+    assert got.where("src >= 100").isEmpty()
+    whole = e.crossJoin(q.where("s <> t").select("query_id")).select("query_id", "src", "dst", F.lit(0).alias("dt"))
+    # Paths and every probe are as on the whole graph.
+    runs = [run_engine(g, q, engine, 2, static=False).where("kind = 'path' or value > 0").drop("hops").collect() for g in (got, whole)]
+    assert sorted(map(str, runs[0])) == sorted(map(str, runs[1]))
+
+
 def test_bad_queries_are_errors(spark, case):
     for rows in ([(0, 1, 2, 0)], [(0, 1, 2, None)], [(0, 1, 2, 3), (0, 2, 3, 3)]):
         with pytest.raises(ValueError):
