@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from hopwise.baselines import methods
-from hopwise.measures import bound_check, suggest_width, timed
+from hopwise.measures import balance_gap, bound_check, suggest_width, timed
 from hopwise.operators import bounds, graph
 from hopwise.operators.paths import diff_paths
 from hopwise.plans.guided import cycles_closed_by, enumerate_paths, first_paths, guided_paths, search_stats, seed_shards, two_sided_paths
@@ -125,6 +125,18 @@ def test_measures(case):
     assert choose(bounds.reduce_graph(e, q), q, task_bytes=1000).mode == "paged"
 
 
+def test_balance_of_shards_that_make_no_probe(spark, monkeypatch):
+    """A query that only a direct edge answers is searched without a probe: equal shards, no error."""
+    from hopwise import experiments
+
+    star = lambda spark, d: spark.range(2, 8).selectExpr("1L as src", "id as dst")
+    monkeypatch.setitem(experiments.GRAPHS, "star", (star, ""))
+    rows = experiments.bench_balance(spark, "", "star", 6, victims=()).collect()
+    assert [(r.victim, r.most, r.mean, r.ratio) for r in rows] == [("none", 0, 0.0, 1.0)]
+    some = spark.createDataFrame([(0, 0, 6), (0, 1, 2)], "query_id bigint, shard int, probes bigint")
+    assert [r.ratio for r in balance_gap(some).collect()] == [1.5]
+
+
 def test_empty_inputs(spark, case):
     none = case[0].limit(0)
     assert guided_paths(none, case[1]).count() == 0
