@@ -146,3 +146,20 @@ def test_whole_table_queries_against_brute_force(spark, tmp_path):
     parts = [(i, 1, p, 1, 1.0, 40.0) for i in range(9) for p in (2 * i, 20_000 + 2 * i)]
     spark.createDataFrame(parts, "l_orderkey long, l_linenumber long, l_partkey long, l_suppkey long, l_extendedprice double, l_quantity double").write.parquet(f"{tmp_path}/lineitem.parquet")
     assert rows(REGISTERED["kept_vertices"][0](spark, str(tmp_path))) == [(2 * i, 20_000 + 2 * i) for i in range(9)]
+
+
+@pytest.mark.parametrize("kind", ["community"])
+def test_synthetic_graphs_are_drawn_from_the_orders(spark, kind):
+    duckdb = pytest.importorskip("duckdb")
+    from hopwise.queries import REGISTERED
+
+    query, sql = REGISTERED[f"graph_{kind}"]
+    made = query(spark, "/root/testdata/sf0.001")
+    assert any("orders.parquet" in f for f in made.inputFiles())
+    with duckdb.connect() as db:
+        db.execute("create view orders as select * from '/root/testdata/sf0.001/orders.parquet'")
+        assert rows(made) == sorted(db.execute(sql).fetchall())
+    # Null keys draw nothing, equal keys the same edge; no key, no edge.
+    keys = lambda ids: spark.createDataFrame([(i,) for i in ids], "id bigint")
+    assert rows(generators.keyed_graph(keys([*range(40), None]), kind)) == rows(getattr(generators, f"{kind}_graph")(spark, 5, 40))
+    assert generators.keyed_graph(keys([None]), kind).isEmpty()
