@@ -148,7 +148,7 @@ def test_whole_table_queries_against_brute_force(spark, tmp_path):
     assert rows(REGISTERED["kept_vertices"][0](spark, str(tmp_path))) == [(2 * i, 20_000 + 2 * i) for i in range(9)]
 
 
-@pytest.mark.parametrize("kind", ["community", "skewed"])
+@pytest.mark.parametrize("kind", ["community", "skewed", "uniform"])
 def test_synthetic_graphs_are_drawn_from_the_orders(spark, kind):
     duckdb = pytest.importorskip("duckdb")
     from hopwise.queries import REGISTERED
