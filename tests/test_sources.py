@@ -163,3 +163,14 @@ def test_synthetic_graphs_are_drawn_from_the_orders(spark, kind):
     keys = lambda ids: spark.createDataFrame([(i,) for i in ids], "id bigint")
     assert rows(generators.keyed_graph(keys([*range(40), None]), kind)) == rows(getattr(generators, f"{kind}_graph")(spark, 5, 40))
     assert generators.keyed_graph(keys([None]), kind).isEmpty()
+
+
+def test_suggested_widths_are_those_for_the_part_graph(spark):
+    from hopwise.measures import suggest_width
+    from hopwise.queries import REGISTERED
+
+    d = "/root/testdata/sf0.001"
+    made = REGISTERED["suggest_width_grid"][0](spark, d)
+    assert any("lineitem.parquet" in f for f in made.inputFiles())
+    size = 16 * REGISTERED["graph_part_flow"][0](spark, d).count()
+    assert rows(made) == [(gb, k, suggest_width(gb * 1e9, size, k, 500.0)) for gb in range(1, 9) for k in range(3, 8)]
